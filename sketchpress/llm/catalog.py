@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from sketchpress.llm import quality_neighbours
+from sketchpress.llm import golay_simhash, quality_neighbours
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -20,8 +20,12 @@ def op1_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_neighbours.classify(docs, quality_neighbours.fit(docs, _table(spark, sf_dir, "labels"))).drop("text")
 
 
+def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours,)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash)}
 
 
 def oracle_sql() -> dict[str, str]:
