@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from sketchpress.llm import golay_simhash, quality_neighbours
+from sketchpress.llm import golay_simhash, quality_neighbours, repeated_windows
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -24,8 +24,12 @@ def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeated_windows.repeated_spans(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op7_repeated_windows)}
 
 
 def oracle_sql() -> dict[str, str]:
