@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from sketchpress.llm import golay_simhash, quality_neighbours, repeated_windows
+from sketchpress.llm import golay_simhash, quality_neighbours, repeated_windows, source_mixing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -24,13 +25,48 @@ def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As many tokens as the documents have, shared by the roots of the sources' tokens; labels give the weights."""
+    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
+    judged = labels.groupBy("doc_id").agg(F.min("quality").alias("quality"))
+    counted = docs.select("doc_id", "source", source_mixing.word_count(F.col("text")).cast("long").alias("_tokens"))
+    rows = counted.join(judged, "doc_id", "left")
+    weight = F.when(F.col("quality") == 1, 1.0).when(F.col("quality") == 0, 0.25).otherwise(0.5)
+    total = counted.agg(F.sum("_tokens")).first()[0] or 0
+    taken = source_mixing.copies(rows, budget=total, weight=weight)
+    return taken.select("doc_id", "source", F.col("_tokens").alias("n_tokens"), F.col("_copies").alias("copies"))
+
+
+OP6_SQL = """
+WITH counted AS (
+  SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^ \\t\\r\\n]+'))::BIGINT AS n_tokens FROM documents
+), judged AS (
+  SELECT doc_id, min(quality) AS quality FROM labels GROUP BY doc_id
+), keyed AS (
+  SELECT c.*, floor(-ln((('0x' || substr(md5('0:' || c.doc_id::VARCHAR), 1, 13))::BIGINT::DOUBLE + 0.5) / 4503599627370496.0)
+      / CASE WHEN quality = 1 THEN 1.0 WHEN quality = 0 THEN 0.25 ELSE 0.5 END * 1099511627776.0)::BIGINT AS k
+  FROM counted c LEFT JOIN judged j ON c.doc_id = j.doc_id WHERE n_tokens > 0
+), totals AS (
+  SELECT source, sum(n_tokens)::HUGEINT AS total, ceil(sqrt(sum(n_tokens)::DOUBLE))::HUGEINT AS weight FROM keyed GROUP BY source
+), plan AS (
+  SELECT source, total, ((sum(total) OVER ())::HUGEINT * weight) // (sum(weight) OVER ())::HUGEINT AS budget FROM totals
+), running AS (
+  SELECT k.*, budget // total AS epochs, budget % total AS rest,
+    sum(n_tokens) OVER (PARTITION BY k.source ORDER BY k.k, k.doc_id) AS upto
+  FROM keyed k JOIN plan p ON k.source IS NOT DISTINCT FROM p.source
+)
+SELECT doc_id, source, n_tokens, (epochs + CASE WHEN upto <= rest THEN 1 ELSE 0 END)::BIGINT AS copies
+FROM running WHERE epochs > 0 OR upto <= rest
+"""
+
+
 def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_windows.repeated_spans(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op7_repeated_windows)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op6_source_mixing, op7_repeated_windows)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op6_source_mixing": OP6_SQL}
