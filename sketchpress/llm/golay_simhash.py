@@ -27,6 +27,10 @@ SEGMENTS = 5
 SEGMENT_BITS = 23
 #: Documents whose fingerprints differ in at most this many of BITS bits are near duplicates: a cosine of about 0.89.
 MAX_DISTANCE = 38
+#: A pair is looked at in full where the last 64 bits, which no segment holds, differ in at most this many.
+FRAGMENT_DISTANCE = 18
+#: Buckets of more members are searched by spanning links instead of pairs; both find the same groups.
+LARGE_BUCKET = 128
 _GENERATOR = 0xC75
 _PRINTS = ["f0", "f1", "f2", "f3"]
 _PAIRS = list(combinations(range(SEGMENTS), 2))
@@ -117,56 +121,69 @@ def fingerprints(docs: DataFrame) -> DataFrame:
 
 
 def _keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A row for each key, with the fragment of the fingerprint that no segment uses; in the order of the keys."""
     for whole in batches:
         for at in range(0, whole.num_rows, 1000):
             batch = whole.slice(at, 1000)
-            prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1).view(np.uint64)
-            keys, n = search_keys(prints)
-            lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(n)].astype(np.int32)), pa.array(keys))
-            yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=["doc_id", *_PRINTS, "keys"])
+            prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1)
+            keys, n = search_keys(prints.view(np.uint64))
+            order = np.argsort(keys, kind="stable")
+            row = np.repeat(np.arange(len(prints)), n)[order]
+            columns = [keys[order], batch.column("doc_id").to_numpy()[row], prints[row, 3]]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["key", "doc_id", "fragment"])
 
 
-def _links_of_sorted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Verified links between fingerprints that share a key; rows come sorted by key."""
-    held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[np.ndarray]]:
+    """Columns of sorted batches, cut so that rows of one value of the first column stay together."""
+    held: list[list[np.ndarray]] = []
     for batch in batches:
         if not batch.num_rows:
             continue
-        key, ids = batch.column("key").to_numpy(), batch.column("doc_id").to_numpy()
-        prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1).view(np.uint64)
+        columns = [batch.column(c).to_numpy() for c in names]
+        key = columns[0]
         if key[0] == key[-1] and held and held[-1][0][-1] == key[0]:
-            held.append((key, ids, prints))
+            held.append(columns)
             continue
         cut = int(np.searchsorted(key, key[-1]))  # the last run may go on in the next batch
-        ready = [np.concatenate(x) for x in zip(*held, (key[:cut], ids[:cut], prints[:cut]))]
-        yield from _links(*ready)
-        held = [(key[cut:], ids[cut:], prints[cut:])]
+        yield [np.concatenate(x) for x in zip(*held, [c[:cut] for c in columns])]
+        held = [[c[cut:] for c in columns]]
     if held:
-        yield from _links(*[np.concatenate(x) for x in zip(*held)])
+        yield [np.concatenate(x) for x in zip(*held)]
+
+
+def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs (a, b) of a bucket whose fragments are near; of a large bucket, its members (a, key) instead."""
+    for key, ids, fragment in _runs(batches, ["key", "doc_id", "fragment"]):
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
+        length = np.diff(np.r_[first, len(key)])
+        large = np.repeat(length > LARGE_BUCKET, length)
+        at, gap, pairs = np.flatnonzero(~large), 1, [np.zeros((0, 2), dtype=np.int64)]
+        while len(at := at[at + gap < len(key)]) and len(at := at[key[at] == key[at + gap]]):
+            near = at[np.bitwise_count(fragment[at] ^ fragment[at + gap]) <= FRAGMENT_DISTANCE]
+            pairs.append(np.stack([ids[near], ids[near + gap]], axis=1))
+            gap += 1
+        found = np.unique(np.sort(np.concatenate(pairs), axis=1), axis=0)
+        n, members = len(found), np.flatnonzero(large)
+        if n + len(members):
+            columns = [np.r_[found[:, 0], ids[members]], np.r_[found[:, 1], ids[members]], np.r_[np.zeros(n, np.int32), key[members]]]
+            is_pair = np.arange(n + len(members)) < n
+            yield pa.RecordBatch.from_arrays([pa.array(columns[0]), pa.array(columns[1], mask=~is_pair), pa.array(columns[2], mask=is_pair)], names=["a", "b", "key"])
+
+
+def _links_of_large(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for key, ids, *prints in _runs(batches, ["key", "doc_id", *_PRINTS]):
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
+        rows = np.stack(prints, axis=1).view(np.uint64)
+        pairs = [p for f, n in zip(first, np.diff(np.r_[first, len(key)])) for p in _spanning(ids[f : f + n], rows[f : f + n])]
+        if pairs:
+            found = np.unique(np.sort(np.concatenate(pairs), axis=1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(found[:, k])) for k in (0, 1)], names=["a", "b"])
 
 
 def _near(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.bitwise_count(a ^ b).sum(axis=-1, dtype=np.int64) <= MAX_DISTANCE
 
 
-def _links(key: np.ndarray, ids: np.ndarray, prints: np.ndarray, most: int = 16) -> Iterator[pa.RecordBatch]:
-    if len(key) < 2:
-        return
-    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-    length = np.diff(np.r_[first, len(key)])
-    short = np.repeat(length <= most, length)
-    pairs: list[np.ndarray] = []
-    for gap in range(1, min(most, int(length.max()))):
-        at = np.flatnonzero((key[gap:] == key[:-gap]) & short[gap:])
-        at = at[_near(prints[at], prints[at + gap])]
-        pairs.append(np.stack([ids[at], ids[at + gap]], axis=1))
-    for f, n in zip(first[length > most], length[length > most]):
-        pairs += _spanning(ids[f : f + n], prints[f : f + n])
-    if pairs and len(all_pairs := np.concatenate(pairs)):
-        all_pairs = np.unique(np.sort(all_pairs, axis=1), axis=0)
-        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(all_pairs[:, k])) for k in (0, 1)], names=["a", "b"])
-
-
 def _spanning(ids: np.ndarray, prints: np.ndarray) -> Iterator[np.ndarray]:
     """Links that connect just what all near pairs of a large bucket connect: a search that meets each row once."""
     left = np.arange(len(ids))
@@ -181,6 +198,10 @@ def _spanning(ids: np.ndarray, prints: np.ndarray) -> Iterator[np.ndarray]:
                 queue.extend(found)
 
 
+def _in_order(rows: DataFrame) -> DataFrame:
+    return rows.repartition("key").sortWithinPartitions("key")
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, duplicate_of): every document that a kept one stands for, each group keeping its least doc_id.
 
@@ -190,10 +211,14 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     """
     prints = kept(fingerprints(docs))
     same = prints.groupBy(*_PRINTS).agg(F.min("doc_id").alias("least"))
-    unique = same.select(F.col("least").alias("doc_id"), *_PRINTS)
-    keyed = unique.mapInArrow(_keyed, "doc_id long, f0 long, f1 long, f2 long, f3 long, keys array<int>")
-    buckets = keyed.select(F.explode("keys").alias("key"), "doc_id", *_PRINTS).repartition("key").sortWithinPartitions("key")
-    near = buckets.mapInArrow(_links_of_sorted, "a long, b long")
+    unique = kept(same.select(F.col("least").alias("doc_id"), *_PRINTS))
+    found = kept(_in_order(unique.mapInArrow(_keyed, "key int, doc_id long, fragment long")).mapInArrow(_candidates, "a long, b long, key int"))
+    pairs = found.where("b is not null").select("a", "b").distinct()
+    for side in "ab":
+        pairs = pairs.join(unique.select(F.col("doc_id").alias(side), *[F.col(c).alias(f"{side}_{c}") for c in _PRINTS]), side)
+    distance = sum((F.bit_count(F.col(f"a_{c}").bitwiseXOR(F.col(f"b_{c}"))) for c in _PRINTS), F.lit(0))
+    crowded = found.where("b is null").select("key", F.col("a").alias("doc_id")).join(unique, "doc_id")
+    near = pairs.where(distance <= MAX_DISTANCE).select("a", "b").union(_in_order(crowded).mapInArrow(_links_of_large, "a long, b long"))
     copies = prints.join(same, _PRINTS).where("doc_id <> least").select("doc_id", "least")
     groups = connected_components(near.union(copies))
     return groups.where("node <> root").select(F.col("node").alias("doc_id"), F.col("root").alias("duplicate_of"))
