@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchpress.llm import golay_simhash, quality_neighbours, repeated_windows, source_mixing
+from sketchpress.llm import golay_simhash, lexicon_bpe, quality_neighbours, repeated_windows, source_mixing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -25,6 +25,11 @@ def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op5_lexicon_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return lexicon_bpe.encode(docs, lexicon_bpe.build_lexicon(docs)).drop("text")
+
+
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """As many tokens as the documents have, shared by the roots of the sources' tokens; labels give the weights."""
     docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
@@ -65,7 +70,7 @@ def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op6_source_mixing, op7_repeated_windows)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows)}
 
 
 def oracle_sql() -> dict[str, str]:

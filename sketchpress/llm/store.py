@@ -11,6 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
 
+#: Rows that a function sees at once, to bound what it holds.
+_ROWS = 512
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder the session names in spark.checkpoint.dir; one of our own only where none is set, as in tests."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
@@ -27,6 +31,18 @@ def kept(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def write_shared(spark: SparkSession, name: str, data: bytes) -> str:
+    """Write a file of this name to the shared folder, whatever file system that is on; gives its path."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/{name}")
+    stream = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).create(path, True)
+    try:
+        stream.write(data)
+    finally:
+        stream.close()
+    return path.toString()
+
+
 def without(df: DataFrame, names: list[str]) -> DataFrame:
     """df less the columns of these names, whatever their case."""
     lowered = {n.lower() for n in names}
@@ -44,8 +60,9 @@ def append_columns(df: DataFrame, fields: list[T.StructField], make: Callable[[]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         compute = make()
-        for batch in batches:
-            if batch.num_rows:
+        for whole in batches:
+            for at in range(0, whole.num_rows, _ROWS):
+                batch = whole.slice(at, _ROWS)
                 yield pa.RecordBatch.from_arrays([*batch.columns, *compute(batch)], names=names)
 
     return base.mapInArrow(run, schema)
