@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchpress.llm import golay_simhash, lexicon_bpe, quality_neighbours, repeated_windows, source_mixing
+from sketchpress.llm import golay_simhash, lexicon_bpe, line_frequency, quality_neighbours, repeated_windows, source_mixing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -21,6 +21,33 @@ def op1_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_neighbours.classify(docs, quality_neighbours.fit(docs, _table(spark, sf_dir, "labels"))).drop("text")
 
 
+def op3_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "source", "text")
+    return line_frequency.clean(docs).drop("text")
+
+
+OP3_SQL = """
+WITH lines AS (
+  SELECT d.doc_id, d.source, i, string_split(d.text, chr(10))[i] AS line
+  FROM documents d, range(1, len(string_split(d.text, chr(10))) + 1) r(i)
+), normal AS (
+  SELECT *, trim(regexp_replace(regexp_replace(lower(line), '[0-9]', '0', 'g'), '[ \\t\\r]+', ' ', 'g')) AS form FROM lines
+), counts AS (
+  SELECT source, form, count(DISTINCT doc_id) AS documents FROM normal WHERE length(form) >= 10 GROUP BY source, form
+), sizes AS (
+  SELECT source, count(DISTINCT doc_id) AS of_all FROM documents GROUP BY source
+), frequent AS (
+  SELECT c.source, c.form FROM counts c JOIN sizes s ON c.source = s.source WHERE documents > 10 AND documents * 50 > of_all
+)
+SELECT n.doc_id, n.source, count(*)::INTEGER AS n_lines, (count(*) FILTER (f.form IS NOT NULL))::INTEGER AS n_removed,
+  coalesce(string_agg(line, chr(10) ORDER BY i) FILTER (f.form IS NULL), '') AS kept_text,
+  trim(coalesce(string_agg(line, '' ORDER BY i) FILTER (f.form IS NULL), '')) <> ''
+    AND coalesce(sum(length(line)) FILTER (f.form IS NULL), 0) * 100 >= sum(length(line)) * 30 AS keep
+FROM normal n LEFT JOIN frequent f ON n.source = f.source AND n.form = f.form
+GROUP BY n.doc_id, n.source
+"""
+
+
 def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -70,8 +97,8 @@ def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_source_mixing": OP6_SQL}
+    return {"op3_line_frequency": OP3_SQL, "op6_source_mixing": OP6_SQL}
