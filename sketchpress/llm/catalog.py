@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchpress.llm import golay_simhash, lexicon_bpe, line_frequency, quality_neighbours, repeated_windows, source_mixing
+from sketchpress.llm import golay_simhash, lexicon_bpe, license_rules, line_frequency, quality_neighbours, repeated_windows, source_mixing
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -96,8 +96,12 @@ def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_windows.repeated_spans(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op10_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_rules.detections(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows, op10_license_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
