@@ -6,6 +6,9 @@ that differ in at most 2 bits share a key. A fingerprint has SEGMENTS of them. A
 errors, no more than E // 3 have over 2, so with 5 segments any 11 errors leave two segments that share a key; these
 pairs of segments are what documents are joined by. Beyond 11 errors of 115 the search is approximate: it finds what
 two segments with at most 2 errors each, or a codeword shared by more distant ones, bring together.
+
+A first search by the nearest codewords alone (10 keys each) links most copies; the full one (about 284 keys) then only
+looks at pairs that are not connected yet, which gives the same groups without the pairs within a large one.
 """
 
 from __future__ import annotations
@@ -29,7 +32,7 @@ SEGMENT_BITS = 23
 MAX_DISTANCE = 38
 #: A pair is looked at in full where the last 64 bits, which no segment holds, differ in at most this many.
 FRAGMENT_DISTANCE = 18
-#: Buckets of more members are searched by spanning links instead of pairs; both find the same groups.
+#: Buckets of more members are searched row by row instead of gap by gap; both find the same pairs.
 LARGE_BUCKET = 128
 _GENERATOR = 0xC75
 _PRINTS = ["f0", "f1", "f2", "f3"]
@@ -79,15 +82,20 @@ def segments(prints: np.ndarray) -> np.ndarray:
     return np.stack([*parts, last & mask], axis=1)
 
 
-def search_keys(prints: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(keys, number of keys of each fingerprint), the keys of one after those of the other."""
+def search_keys(prints: np.ndarray, nearest: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """(keys, number of keys of each fingerprint), the keys of one after those of the other.
+
+    A key is a pair of segments with a codeword of each; with nearest, the nearest codewords alone.
+    """
     index, counts = codeword_indices(segments(prints))
-    n = len(prints)
-    keys = np.empty((n, len(_PAIRS), 36), dtype=np.int32)
+    if nearest:
+        index, counts = index[..., :1], counts[..., :1]
+    n, each = len(prints), index.shape[-1] ** 2
+    keys = np.empty((n, len(_PAIRS), each), dtype=np.int32)
     valid = np.empty(keys.shape, dtype=bool)
     for p, (a, b) in enumerate(_PAIRS):
-        keys[:, p] = (p << 24 | index[:, a, :, None] << 12 | index[:, b, None, :]).reshape(n, 36)
-        valid[:, p] = (counts[:, a, :, None] & counts[:, b, None, :]).reshape(n, 36)
+        keys[:, p] = (p << 24 | index[:, a, :, None] << 12 | index[:, b, None, :]).reshape(n, each)
+        valid[:, p] = (counts[:, a, :, None] & counts[:, b, None, :]).reshape(n, each)
     return keys[valid], valid.sum((1, 2))
 
 
@@ -120,17 +128,21 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return docs.where("doc_id is not null and text <> ''").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, f0 long, f1 long, f2 long, f3 long")
 
 
-def _keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for each key, with the fragment of the fingerprint that no segment uses; in the order of the keys."""
-    for whole in batches:
-        for at in range(0, whole.num_rows, 1000):
-            batch = whole.slice(at, 1000)
-            prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1)
-            keys, n = search_keys(prints.view(np.uint64))
-            order = np.argsort(keys, kind="stable")
-            row = np.repeat(np.arange(len(prints)), n)[order]
-            columns = [keys[order], batch.column("doc_id").to_numpy()[row], prints[row, 3]]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["key", "doc_id", "fragment"])
+def _keyed(nearest: bool, carried: list[str]):
+    """A row for each key, with the carried columns; in the order of the keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for at in range(0, whole.num_rows, 1000):
+                batch = whole.slice(at, 1000)
+                prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1)
+                keys, n = search_keys(prints.view(np.uint64), nearest)
+                order = np.argsort(keys, kind="stable")
+                row = np.repeat(np.arange(len(prints)), n)[order]
+                columns = [keys[order], *(batch.column(c).to_numpy()[row] for c in carried)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["key", *carried])
+
+    return run
 
 
 def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[np.ndarray]]:
@@ -151,33 +163,45 @@ def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[
         yield [np.concatenate(x) for x in zip(*held)]
 
 
+def _first_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links (a, b) that connect, in each bucket, just what its near pairs connect."""
+    for key, ids, *prints in _runs(batches, ["key", "doc_id", *_PRINTS]):
+        first, length = _lengths(key)
+        rows = np.stack(prints, axis=1).view(np.uint64)
+        shared = np.flatnonzero(length > 1)
+        yield from _pairs([p for k in shared for p in _spanning(ids[first[k] : first[k] + length[k]], rows[first[k] : first[k] + length[k]])])
+
+
 def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs (a, b) of a bucket whose fragments are near; of a large bucket, its members (a, key) instead."""
-    for key, ids, fragment in _runs(batches, ["key", "doc_id", "fragment"]):
-        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
-        length = np.diff(np.r_[first, len(key)])
-        large = np.repeat(length > LARGE_BUCKET, length)
-        at, gap, pairs = np.flatnonzero(~large), 1, [np.zeros((0, 2), dtype=np.int64)]
+    """Pairs (a, b) of a bucket whose labels differ and whose fragments are near."""
+    for key, ids, label, fragment in _runs(batches, ["key", "doc_id", "label", "f3"]):
+        if not len(key):
+            continue
+        first, length = _lengths(key)
+        mixed = np.minimum.reduceat(label, first) != np.maximum.reduceat(label, first)
+        at, gap, pairs = np.flatnonzero(np.repeat(mixed & (length <= LARGE_BUCKET), length)), 1, []
         while len(at := at[at + gap < len(key)]) and len(at := at[key[at] == key[at + gap]]):
-            near = at[np.bitwise_count(fragment[at] ^ fragment[at + gap]) <= FRAGMENT_DISTANCE]
+            near = at[(label[at] != label[at + gap]) & (np.bitwise_count(fragment[at] ^ fragment[at + gap]) <= FRAGMENT_DISTANCE)]
             pairs.append(np.stack([ids[near], ids[near + gap]], axis=1))
             gap += 1
-        found = np.unique(np.sort(np.concatenate(pairs), axis=1), axis=0)
-        n, members = len(found), np.flatnonzero(large)
-        if n + len(members):
-            columns = [np.r_[found[:, 0], ids[members]], np.r_[found[:, 1], ids[members]], np.r_[np.zeros(n, np.int32), key[members]]]
-            is_pair = np.arange(n + len(members)) < n
-            yield pa.RecordBatch.from_arrays([pa.array(columns[0]), pa.array(columns[1], mask=~is_pair), pa.array(columns[2], mask=is_pair)], names=["a", "b", "key"])
+        for k in np.flatnonzero(mixed & (length > LARGE_BUCKET)):
+            part = slice(first[k], first[k] + length[k])
+            labels, counts = np.unique(label[part], return_counts=True)
+            for i in np.flatnonzero(label[part] != labels[counts.argmax()]) + first[k]:
+                near = (label[part] != label[i]) & (np.bitwise_count(fragment[part] ^ fragment[i]) <= FRAGMENT_DISTANCE)
+                pairs.append(np.stack([np.full(near.sum(), ids[i]), ids[part][near]], axis=1))
+        yield from _pairs(pairs)
 
 
-def _links_of_large(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for key, ids, *prints in _runs(batches, ["key", "doc_id", *_PRINTS]):
-        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
-        rows = np.stack(prints, axis=1).view(np.uint64)
-        pairs = [p for f, n in zip(first, np.diff(np.r_[first, len(key)])) for p in _spanning(ids[f : f + n], rows[f : f + n])]
-        if pairs:
-            found = np.unique(np.sort(np.concatenate(pairs), axis=1), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(found[:, k])) for k in (0, 1)], names=["a", "b"])
+def _lengths(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]][: len(key)])
+    return first, np.diff(np.r_[first, len(key)])
+
+
+def _pairs(pairs: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    if pairs and len(found := np.concatenate(pairs)):
+        found = np.unique(np.sort(found, axis=1), axis=0)
+        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(found[:, k])) for k in (0, 1)], names=["a", "b"])
 
 
 def _near(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -212,13 +236,16 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     prints = kept(fingerprints(docs))
     same = prints.groupBy(*_PRINTS).agg(F.min("doc_id").alias("least"))
     unique = kept(same.select(F.col("least").alias("doc_id"), *_PRINTS))
-    found = kept(_in_order(unique.mapInArrow(_keyed, "key int, doc_id long, fragment long")).mapInArrow(_candidates, "a long, b long, key int"))
-    pairs = found.where("b is not null").select("a", "b").distinct()
+    wide = "doc_id long, f0 long, f1 long, f2 long, f3 long"
+    first = kept(_in_order(unique.mapInArrow(_keyed(True, ["doc_id", *_PRINTS]), f"key int, {wide}")).mapInArrow(_first_links, "a long, b long").distinct())
+    roots = connected_components(first)
+    labelled = unique.join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("label"), *_PRINTS)
+    rows = labelled.mapInArrow(_keyed(False, ["doc_id", "label", "f3"]), "key int, doc_id long, label long, f3 long")
+    pairs = _in_order(rows).mapInArrow(_candidates, "a long, b long").distinct()
     for side in "ab":
         pairs = pairs.join(unique.select(F.col("doc_id").alias(side), *[F.col(c).alias(f"{side}_{c}") for c in _PRINTS]), side)
     distance = sum((F.bit_count(F.col(f"a_{c}").bitwiseXOR(F.col(f"b_{c}"))) for c in _PRINTS), F.lit(0))
-    crowded = found.where("b is null").select("key", F.col("a").alias("doc_id")).join(unique, "doc_id")
-    near = pairs.where(distance <= MAX_DISTANCE).select("a", "b").union(_in_order(crowded).mapInArrow(_links_of_large, "a long, b long"))
+    near = first.union(pairs.where(distance <= MAX_DISTANCE).select("a", "b"))
     copies = prints.join(same, _PRINTS).where("doc_id <> least").select("doc_id", "least")
     groups = connected_components(near.union(copies))
     return groups.where("node <> root").select(F.col("node").alias("doc_id"), F.col("root").alias("duplicate_of"))
