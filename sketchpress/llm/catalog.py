@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchpress.llm import golay_simhash, lexicon_bpe, license_rules, line_frequency, quality_neighbours, repeated_windows, source_mixing
+from sketchpress.llm import chat_snapshots, golay_simhash, lexicon_bpe, license_rules, line_frequency, quality_neighbours, repeated_windows, source_mixing, warc_reader
+from sketchpress.llm.store import shared_folder
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -96,13 +98,41 @@ def op7_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_windows.repeated_spans(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op8_warc_reader(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pages, written as WARC files to the shared folder and read back by ranges."""
+    folder = f"{shared_folder(spark)}/warc-{uuid.uuid4().hex}"
+    warc_reader.write_pages(_table(spark, sf_dir, "pages"), folder)
+    return warc_reader.pages_of(warc_reader.read_warc(spark, folder, split_bytes=4 << 20))
+
+
+OP8_SQL = "SELECT page_id, url, html FROM pages"
+
+
+def op9_chat_snapshots(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_snapshots.collapse(_table(spark, sf_dir, "conversations"))
+
+
+OP9_SQL = """
+WITH whole AS (
+  SELECT conv_id, list(struct_pack(r := role, t := text) ORDER BY turn, role, md5(text)) AS turns FROM conversations GROUP BY conv_id
+), kept AS (
+  SELECT conv_id FROM whole a WHERE NOT EXISTS (
+    SELECT 1 FROM whole b WHERE b.conv_id <> a.conv_id AND len(b.turns) >= len(a.turns) AND list_slice(b.turns, 1, len(a.turns)) = a.turns
+      AND (len(b.turns) > len(a.turns) OR b.conv_id < a.conv_id))
+)
+SELECT conv_id, count(*)::INTEGER AS n_turns,
+  string_agg('<|' || role || '|>' || chr(10) || replace(text, '<|', '< |') || chr(10) || '<|end|>' || chr(10), '' ORDER BY turn, role, md5(text)) AS chat
+FROM conversations WHERE conv_id IN (SELECT conv_id FROM kept) GROUP BY conv_id
+"""
+
+
 def op10_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_rules.detections(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows, op10_license_rules)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows, op8_warc_reader, op9_chat_snapshots, op10_license_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_line_frequency": OP3_SQL, "op6_source_mixing": OP6_SQL}
+    return {"op3_line_frequency": OP3_SQL, "op6_source_mixing": OP6_SQL, "op8_warc_reader": OP8_SQL, "op9_chat_snapshots": OP9_SQL}
