@@ -12,6 +12,7 @@ import hashlib
 import heapq
 import mmap
 import struct
+from array import array
 from collections import Counter
 from collections.abc import Iterable, Iterator
 
@@ -23,13 +24,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sketchpress.llm.store import append_columns, write_shared
+from sketchpress.llm.store import append_columns, kept, write_shared
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
-PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+#: Of alternatives that never begin alike, the most common come first.
+PATTERN = r" ?\p{L}+| ?\p{N}+|'(?:[sdmt]|ll|ve|re)| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 LEXICON_WORDS = 1 << 16
 _HELD_WORDS = 1 << 18
 _PIECE = 1 << 20
+_SHORT, _NONE = 40, 1 << 62
 _SEAM = regex.compile(r"(?<=\p{L})(?= \p{L})")
 
 
@@ -43,6 +46,25 @@ def merge_word(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     """Ids of one word: of all neighbours that form a token, the pair of least id (leftmost first) merges, again and again."""
     if word in ranks:
         return [ranks[word]]
+    return _merge_short(word, ranks) if len(word) <= _SHORT else _merge_long(word, ranks)
+
+
+def _merge_short(word: bytes, ranks: dict[bytes, int]) -> list[int]:
+    get, parts = ranks.get, [word[i : i + 1] for i in range(len(word))]
+    joined = [get(word[i : i + 2], _NONE) for i in range(len(word) - 1)]
+    while joined and (least := min(joined)) != _NONE:
+        i = joined.index(least)
+        parts[i] += parts.pop(i + 1)
+        del joined[i]
+        if i < len(joined):
+            joined[i] = get(parts[i] + parts[i + 1], _NONE)
+        if i:
+            joined[i - 1] = get(parts[i - 1] + parts[i], _NONE)
+    return [ranks[p] for p in parts]
+
+
+def _merge_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
+    """The same with a heap, for words where looking through all pairs each time takes long."""
     n = len(word)
     after, before, end = list(range(1, n + 1)), list(range(-1, n - 1)), list(range(1, n + 1))
     heap = [(r, i, i + 2) for i in range(n - 1) if (r := ranks.get(word[i : i + 2])) is not None]
@@ -136,25 +158,42 @@ class Lexicon:
 
 
 class Encoder(dict):
-    """Words of str to their ids as bytes, found in the lexicon or merged on first use."""
+    """Words of str to their ids as bytes, found in the lexicon or merged on first use, and decoded again then."""
 
     def __init__(self, ranks: dict[bytes, int], lexicon: Lexicon | None = None) -> None:
         super().__init__()
         self.ranks, self.lexicon, self._split = ranks, lexicon, regex.compile(PATTERN).findall
+        self.tokens = token_list(ranks)
+        self.exact = True
 
     def __missing__(self, word: str) -> bytes:
         data = word.encode("utf-8", "surrogatepass")
         ids = self.lexicon.find(data) if self.lexicon else None
         if ids is None:
-            ids = np.array(merge_word(data, self.ranks), dtype="<i4").tobytes()
+            ids = array("i", merge_word(data, self.ranks)).tobytes()
+        if decode(memoryview(ids).cast("i"), self.tokens) != data:
+            self.exact = False
         if len(self) >= _HELD_WORDS:
             self.clear()
         self[word] = ids
         return ids
 
-    def encode(self, text: str) -> np.ndarray:
-        parts = (b"".join(map(self.__getitem__, self._split(piece))) for piece in text_pieces(text))
-        return np.frombuffer(b"".join(parts), dtype="<i4")
+    def encode(self, text: str) -> tuple[np.ndarray, bool]:
+        """The ids, and whether they decode to the text: every word has so far, and the words make up the text."""
+        parts, exact = [], True
+        for piece in text_pieces(text):
+            words = self._split(piece)
+            parts.append(b"".join(map(self.__getitem__, words)))
+            exact = exact and "".join(words) == piece
+        return np.frombuffer(b"".join(parts), dtype="<i4"), exact and self.exact
+
+
+def token_list(ranks: dict[bytes, int]) -> list[bytes]:
+    """The bytes of each id."""
+    tokens = [b""] * (max(ranks.values(), default=-1) + 1)
+    for token, rank in ranks.items():
+        tokens[rank] = token
+    return tokens
 
 
 def text_pieces(text: str) -> Iterator[str]:
@@ -197,11 +236,23 @@ def word_counts(docs: DataFrame) -> DataFrame:
     return docs.select("text").mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
+def frequent_words(docs: DataFrame, words: int) -> list[bytes]:
+    """The most frequent words of all texts, at most so many: all that occur more often than some number of times."""
+    counts = kept(word_counts(docs))
+    often = counts.groupBy("n").count().orderBy(F.desc("n")).limit(words + 1).collect()
+    total, least = 0, 0
+    for row in often:
+        total += row["count"]
+        if total > words:
+            least = row.n
+            break
+    return [bytes(r.word) for r in counts.where(F.col("n") > least).select("word").collect()]
+
+
 def build_lexicon(docs: DataFrame, vocabulary: str = VOCABULARY, words: int = LEXICON_WORDS) -> str:
-    """Compile the most frequent words of all texts (ties in byte order) into a file in the shared folder; gives its path."""
+    """Compile the most frequent words of all texts into a file in the shared folder; gives its path."""
     ranks = read_ranks(vocabulary)
-    top = word_counts(docs).orderBy(F.desc("n"), "word").limit(words).select("word").collect()
-    data = compile_lexicon({bytes(r.word): merge_word(bytes(r.word), ranks) for r in top})
+    data = compile_lexicon({word: merge_word(word, ranks) for word in frequent_words(docs, words)})
     return write_shared(docs.sparkSession, f"lexicon-{hashlib.sha256(data).hexdigest()[:32]}", data)
 
 
@@ -218,14 +269,9 @@ def encode(docs: DataFrame, lexicon: str, vocabulary: str = VOCABULARY) -> DataF
     def make():
         with open(SparkFiles.get(name), "rb") as file:
             encoder = Encoder(ranks.value, Lexicon(mmap.mmap(file.fileno(), 0, access=mmap.ACCESS_READ)))
-        tokens = [b""] * (max(ranks.value.values(), default=-1) + 1)
-        for token, rank in ranks.value.items():
-            tokens[rank] = token
-
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
             texts = batch.column("text").to_pylist()
-            ids = [None if t is None else encoder.encode(t) for t in texts]
-            right = [t is None or decode(i.tolist(), tokens) == t.encode("utf-8", "surrogatepass") for t, i in zip(texts, ids)]
+            ids, right = zip(*((None, True) if t is None else encoder.encode(t) for t in texts))
             n = np.array([0 if i is None else len(i) for i in ids], dtype=np.int64)
             values = np.concatenate([np.zeros(0, dtype=np.int32), *(i for i in ids if i is not None)])
             lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(n)].astype(np.int32)), pa.array(values), mask=pa.array([i is None for i in ids]))

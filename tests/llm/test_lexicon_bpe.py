@@ -15,13 +15,15 @@ REFERENCE = tiktoken.Encoding("own", pat_str=L.PATTERN, mergeable_ranks=RANKS, s
 @settings(max_examples=300, deadline=None)
 @given(st.text())
 def test_merging_is_exact(text):
-    assert L.Encoder(RANKS).encode(text).tolist() == REFERENCE.encode_ordinary(text)
+    ids, exact = L.Encoder(RANKS).encode(text)
+    assert exact and ids.tolist() == REFERENCE.encode_ordinary(text)
 
 
 def test_long_words_and_pieces():
     rng = random.Random(0)
     for text in ["a" * 5000, "".join(rng.choices("abcdeé", k=4000)), "word, and " * 250_000]:
-        assert L.Encoder(RANKS).encode(text).tolist() == REFERENCE.encode_ordinary(text)
+        ids, exact = L.Encoder(RANKS).encode(text)
+    assert exact and ids.tolist() == REFERENCE.encode_ordinary(text)
     assert len(list(L.text_pieces("word and " * 250_000))) > 1
 
 
