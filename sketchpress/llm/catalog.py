@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sketchpress.llm import chat_snapshots, golay_simhash, lexicon_bpe, license_rules, line_frequency, quality_neighbours, repeated_windows, source_mixing, warc_reader
+from sketchpress.llm import audio_features, chat_snapshots, golay_simhash, lexicon_bpe, license_rules, line_frequency, quality_neighbours, repeated_windows, source_mixing, warc_reader
 from sketchpress.llm.store import shared_folder
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -23,6 +23,13 @@ def op1_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_neighbours.classify(docs, quality_neighbours.fit(docs, _table(spark, sf_dir, "labels"))).drop("text")
 
 
+def op2_audio_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables hold no sound: the bytes of each whole text stand for a recording, as samples of 8 bits at 22,050 Hz."""
+    docs = _table(spark, sf_dir, "documents")
+    samples = F.when(F.length("text") > 0, F.col("text").cast("binary"))
+    return audio_features.log_mel(docs.select("doc_id", audio_features.wav_bytes(samples, 22_050).alias("audio")))
+
+
 def op3_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "source", "text")
     return line_frequency.clean(docs).drop("text")
@@ -131,7 +138,7 @@ def op10_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_quality_neighbours, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows, op8_warc_reader, op9_chat_snapshots, op10_license_rules)}
+    return {f.__name__: f for f in (op1_quality_neighbours, op2_audio_features, op3_line_frequency, op4_golay_simhash, op5_lexicon_bpe, op6_source_mixing, op7_repeated_windows, op8_warc_reader, op9_chat_snapshots, op10_license_rules)}
 
 
 def oracle_sql() -> dict[str, str]:

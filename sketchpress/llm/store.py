@@ -7,6 +7,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
+import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
@@ -31,11 +32,26 @@ def kept(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def hadoop_path(spark: SparkSession, path: str):
+    """(file system, path) of the JVM."""
+    inner = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return inner.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), inner
+
+
+def make_folder(spark: SparkSession, path: str) -> None:
+    system, inner = hadoop_path(spark, path)
+    system.mkdirs(inner)
+
+
+def open_folder(path: str) -> tuple[pafs.FileSystem, str]:
+    """(file system, path within it) for a task's own reads and writes."""
+    return pafs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (pafs.LocalFileSystem(), path)
+
+
 def write_shared(spark: SparkSession, name: str, data: bytes) -> str:
     """Write a file of this name to the shared folder, whatever file system that is on; gives its path."""
-    jvm = spark.sparkContext._jvm
-    path = jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/{name}")
-    stream = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).create(path, True)
+    system, path = hadoop_path(spark, f"{shared_folder(spark)}/{name}")
+    stream = system.create(path, True)
     try:
         stream.write(data)
     finally:

@@ -14,11 +14,12 @@ from collections.abc import Iterator
 from typing import BinaryIO
 
 import pyarrow as pa
-import pyarrow.fs as pafs
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sketchpress.llm.store import hadoop_path, make_folder, open_folder
+
 SPLIT_BYTES = 64 << 20
 _MAGIC = b"\x1f\x8b\x08"
 _CHUNK, _STEP = 1 << 20, 1 << 16
@@ -26,15 +27,6 @@ _LONGEST_HEADER = 1 << 16
 SCHEMA = "path string, offset long, record int, type string, uri string, record_id string, headers map<string,string>, payload binary"
 
 
-def _open(path: str) -> tuple[pafs.FileSystem, str]:
-    return pafs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (pafs.LocalFileSystem(), path)
-
-
-def _hadoop_path(spark: SparkSession, folder: str):
-    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
-    return path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), path
-
-
 class _Window:
     """Random access to a file through one held chunk."""
 
@@ -113,7 +105,7 @@ def read_warc(spark: SparkSession, folder: str, split_bytes: int = SPLIT_BYTES)
     Any split gives the same rows. Files of one member that holds all records are read by one task. Members that don't
     decode are skipped, empty files and folders without such files give no rows. Headers have lower-case names.
     """
-    system, path = _hadoop_path(spark, folder)
+    system, path = hadoop_path(spark, folder)
     files = [(str(s.getPath().toString()), s.getLen()) for s in system.listStatus(path) if s.getPath().getName().endswith(".warc.gz") and s.getLen()]
     ranges = sum(-(-size // split_bytes) for _, size in files)
     starts = spark.createDataFrame(files, "path string, size long").select("path", "size", F.explode(F.sequence(F.lit(0).cast("long"), F.col("size") - 1, F.lit(split_bytes).cast("long"))).alias("start"))
@@ -121,7 +113,7 @@ def read_warc(spark: SparkSession, folder: str, split_bytes: int = SPLIT_BYTES)
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for path, size, start in zip(*(c.to_pylist() for c in batch.columns)):
-                system, inner = _open(path)
+                system, inner = open_folder(path)
                 with system.open_input_file(inner) as file:
                     rows, held = [], 0
                     for offset, n, headers, payload in scan_range(file, size, start, start + split_bytes):
@@ -163,7 +155,7 @@ def write_pages(pages: DataFrame, folder: str) -> int:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        system, inner = _open(folder)
+        system, inner = open_folder(folder)
         n = 0
         with system.open_output_stream(f"{inner}/part-{TaskContext.get().partitionId():06d}.warc.gz", compression=None) as out:
             for batch in batches:
@@ -173,7 +165,7 @@ def write_pages(pages: DataFrame, folder: str) -> int:
                     n += 1
         yield pa.RecordBatch.from_arrays([pa.array([n], pa.int64())], names=["n"])
 
-    _hadoop_path(pages.sparkSession, folder)[0].mkdirs(_hadoop_path(pages.sparkSession, folder)[1])
+    make_folder(pages.sparkSession, folder)
     return pages.select(F.col("page_id").cast("long"), "url", "html").mapInArrow(run, "n long").agg(F.sum("n")).first()[0] or 0
 
 
