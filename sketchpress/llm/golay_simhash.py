@@ -31,7 +31,7 @@ SEGMENT_BITS = 23
 #: Documents whose fingerprints differ in at most this many of BITS bits are near duplicates: a cosine of about 0.89.
 MAX_DISTANCE = 38
 #: A pair is looked at in full where the last 64 bits, which no segment holds, differ in at most this many.
-FRAGMENT_DISTANCE = 18
+FRAGMENT_DISTANCE = 14
 #: Buckets of more members are searched row by row instead of gap by gap; both find the same pairs.
 LARGE_BUCKET = 128
 _GENERATOR = 0xC75
