@@ -30,12 +30,13 @@ def unpack_bits(data: bytes, n: int, mu: int) -> np.ndarray:
 def pack(indicators: np.ndarray, reps: np.ndarray, lam: int, mu: int, bits: int = 32, floating: bool = False) -> bytes:
     """Head, representatives (integers of that many bits, or float32), indicators. Infinite representatives become the largest."""
     kind = "<f4" if floating else {8: "<u1", 16: "<u2", 32: "<u4", 64: "<u8"}[bits]
+    reps = np.asarray(reps, dtype=np.float64)
     if not floating:
         reps = np.where(np.isinf(reps), float(np.iinfo(kind).max), reps)
         if (reps < 0).any() or (reps > np.iinfo(kind).max).any() or (reps != np.floor(reps)).any():
             raise ValueError("these representatives aren't whole numbers of that many bits")
     head = _HEAD.pack(len(indicators), len(reps), lam, mu, bits, floating)
-    return head + np.asarray(reps).astype(kind).tobytes() + pack_bits(indicators, mu)
+    return head + reps.astype(kind).tobytes() + pack_bits(indicators, mu)
 
 
 def unpack(data: bytes) -> tuple[np.ndarray, np.ndarray, int, int]:

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from sketchpress.functions import hashing
 from sketchpress.functions.keys import assign_device, device_of
+from sketchpress.functions.registered import register
 from sketchpress.operators import compress, folds, kernels, measures, queries, sketches, wire
 from sketchpress.plans import sql
 from sketchpress.sources import streams
@@ -580,3 +581,33 @@ def example_direct_query(spark, d):
     cells = spark.createDataFrame([(i, v, i // 4 + 1 + b) for i, (v, b) in enumerate(zip(values, inds))], "pos int, val long, cluster int")
     reps = cells.groupBy("cluster").agg(F.max("val").alias("rep"))
     return cells.where("pos in (4, 7, 12)").join(reps, "cluster").agg(F.min("val").alias("original"), F.min("rep").alias("compressed"))
+
+
+# SQL
+
+
+def _packed(spark, d) -> bytes:
+    """The compressed sketch of the tokens as it travels; one row, of a size that the spec bounds."""
+    r = compress.compress(_cm(spark, d), CM, IC).first()
+    return wire.pack(wire.unpack_bits(bytes(r.indicators), r.w_o, r.mu), [*r.reps], r.lam, r.mu)
+
+
+@query(IC_PARTS + "SELECT pos::INTEGER AS pos, ind, (g + ind)::INTEGER AS cluster_id, rep AS val FROM t2 JOIN r2 ON r2.cluster = g + ind")
+def sql_udtf_cells(spark, d):
+    register(spark)
+    sent = spark.createDataFrame([(bytearray(_packed(spark, d)),)], "packed binary")
+    return spark.sql("SELECT c.* FROM {sent} s, LATERAL sketch_cells(s.packed) c", sent=sent)
+
+
+@query(SQL["direct_cm"])
+def sql_udf_query(spark, d):
+    register(spark)
+    sent = spark.createDataFrame([(bytearray(_packed(spark, d)),)], "packed binary")
+    keys = counts(tok(spark, d)).select("key", "f", F.explode(F.array(*hashing.positions("key", CM))).alias("pos"))
+    return spark.sql("SELECT key, f, min(sketch_value(packed, pos)) AS est FROM {keys} CROSS JOIN {sent} GROUP BY key, f", keys=keys, sent=sent)
+
+
+@query(f"SELECT max(val)::DOUBLE AS most FROM ({CM_SQL})")
+def sql_udaf(spark, d):
+    register(spark)
+    return spark.sql("SELECT heaviest(val) AS most FROM {sketch}", sketch=_cm(spark, d))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, folder: str, name: str) -> DataFrame:
@@ -15,6 +16,6 @@ def write_clustered(clustered: DataFrame, path: str, by: list[str]) -> None:
 
 
 def event_stream(spark: SparkSession, folder: str) -> DataFrame:
-    """The events as a stream of files."""
+    """The events as a stream of files; watermarks need instants, so ts is one of the session's time zone."""
     schema = table(spark, folder, "events").schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").option("recursiveFileLookup", "true").parquet(folder)
+    return spark.readStream.schema(schema).option("pathGlobFilter", "events*.parquet").parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
