@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from sketchpress.plans import core, flows, lessons, surface
+from sketchpress.plans import core, flows, lessons, surface, workloads
 
 QUERIES = core.QUERIES
 SQL = core.SQL
 #: Modules that add to them when they are imported.
-PARTS = (core, surface, flows, lessons)
+PARTS = (core, surface, flows, lessons, workloads)
