@@ -42,25 +42,37 @@ def read_ranks(path: str = VOCABULARY) -> dict[bytes, int]:
         return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, lines)}
 
 
-def merge_word(word: bytes, ranks: dict[bytes, int]) -> list[int]:
-    """Ids of one word: of all neighbours that form a token, the pair of least id (leftmost first) merges, again and again."""
-    if word in ranks:
-        return [ranks[word]]
-    return _merge_short(word, ranks) if len(word) <= _SHORT else _merge_long(word, ranks)
-
-
-def _merge_short(word: bytes, ranks: dict[bytes, int]) -> list[int]:
-    get, parts = ranks.get, [word[i : i + 1] for i in range(len(word))]
-    joined = [get(word[i : i + 2], _NONE) for i in range(len(word) - 1)]
-    while joined and (least := min(joined)) != _NONE:
-        i = joined.index(least)
-        parts[i] += parts.pop(i + 1)
-        del joined[i]
-        if i < len(joined):
-            joined[i] = get(parts[i] + parts[i + 1], _NONE)
-        if i:
-            joined[i - 1] = get(parts[i - 1] + parts[i], _NONE)
-    return [ranks[p] for p in parts]
+class Merges:
+    """The ids of single bytes, and for each pair of ids that join to a token, its id."""
+
+    def __init__(self, ranks: dict[bytes, int]) -> None:
+        self.ranks = ranks
+        self.single = [ranks.get(bytes([b]), -1) for b in range(256)]
+        get, pairs = ranks.get, {}
+        for token, rank in ranks.items():
+            for cut in range(1, len(token)):
+                if (a := get(token[:cut])) is not None and (b := get(token[cut:])) is not None:
+                    pairs[a << 32 | b] = rank
+        self.pairs = pairs
+
+    def merge(self, word: bytes) -> list[int]:
+        """Ids of one word: of all neighbours that form a token, the pair of least id (leftmost first) merges, again and again."""
+        if (whole := self.ranks.get(word)) is not None:
+            return [whole]
+        if len(word) > _SHORT:
+            return _merge_long(word, self.ranks)
+        get = self.pairs.get
+        ids = [self.single[b] for b in word]
+        joined = [get(a << 32 | b, _NONE) for a, b in zip(ids, ids[1:])]
+        while joined and (least := min(joined)) != _NONE:
+            i = joined.index(least)
+            ids[i] = least
+            del ids[i + 1], joined[i]
+            if i < len(joined):
+                joined[i] = get(least << 32 | ids[i + 1], _NONE)
+            if i:
+                joined[i - 1] = get(ids[i - 1] << 32 | least, _NONE)
+        return ids
 
 
 def _merge_long(word: bytes, ranks: dict[bytes, int]) -> list[int]:
@@ -142,35 +154,34 @@ class Lexicon:
             at += n
         self._root, self.states = head[:2]
         self._first, self._targets, self._adds, self._bounds = (p.cast("i") for p in parts[:4])
-        self._ids, self._final, self._labels = parts[4:]
+        self._ids, self._final, self._labels = parts[4], parts[5], bytes(parts[6])
 
     def find(self, word: bytes) -> bytes | None:
         """The ids of a word as four bytes each; None where the lexicon lacks it."""
-        state, number, first, labels = self._root, 0, self._first, self._labels
+        state, number, first, adds, targets, find = self._root, 0, self._first, self._adds, self._targets, self._labels.find
         for label in word:
-            at = bytes(labels[first[state] : first[state + 1]]).find(label)
+            at = find(label, first[state], first[state + 1])
             if at < 0:
                 return None
-            at += first[state]
-            number += self._adds[at]
-            state = self._targets[at]
+            number += adds[at]
+            state = targets[at]
         return bytes(self._ids[4 * self._bounds[number] : 4 * self._bounds[number + 1]]) if self._final[state] else None
 
 
 class Encoder(dict):
     """Words of str to their ids as bytes, found in the lexicon or merged on first use, and decoded again then."""
 
-    def __init__(self, ranks: dict[bytes, int], lexicon: Lexicon | None = None) -> None:
+    def __init__(self, merges: Merges, lexicon: Lexicon | None = None) -> None:
         super().__init__()
-        self.ranks, self.lexicon, self._split = ranks, lexicon, regex.compile(PATTERN).findall
-        self.tokens = token_list(ranks)
+        self.merges, self.lexicon, self._split = merges, lexicon, regex.compile(PATTERN).findall
+        self.tokens = token_list(merges.ranks)
         self.exact = True
 
     def __missing__(self, word: str) -> bytes:
         data = word.encode("utf-8", "surrogatepass")
         ids = self.lexicon.find(data) if self.lexicon else None
         if ids is None:
-            ids = array("i", merge_word(data, self.ranks)).tobytes()
+            ids = array("i", self.merges.merge(data)).tobytes()
         if decode(memoryview(ids).cast("i"), self.tokens) != data:
             self.exact = False
         if len(self) >= _HELD_WORDS:
@@ -251,8 +262,8 @@ def frequent_words(docs: DataFrame, words: int) -> list[bytes]:
 
 def build_lexicon(docs: DataFrame, vocabulary: str = VOCABULARY, words: int = LEXICON_WORDS) -> str:
     """Compile the most frequent words of all texts into a file in the shared folder; gives its path."""
-    ranks = read_ranks(vocabulary)
-    data = compile_lexicon({word: merge_word(word, ranks) for word in frequent_words(docs, words)})
+    merges = Merges(read_ranks(vocabulary))
+    data = compile_lexicon({word: merges.merge(word) for word in frequent_words(docs, words)})
     return write_shared(docs.sparkSession, f"lexicon-{hashlib.sha256(data).hexdigest()[:32]}", data)
 
 
@@ -264,11 +275,11 @@ def encode(docs: DataFrame, lexicon: str, vocabulary: str = VOCABULARY) -> DataF
     """
     context = docs.sparkSession.sparkContext
     context.addFile(lexicon)  # executors fetch it from the shared folder, again where one is replaced
-    name, ranks = lexicon.rsplit("/", 1)[1], context.broadcast(read_ranks(vocabulary))
+    name, merges = lexicon.rsplit("/", 1)[1], context.broadcast(Merges(read_ranks(vocabulary)))
 
     def make():
         with open(SparkFiles.get(name), "rb") as file:
-            encoder = Encoder(ranks.value, Lexicon(mmap.mmap(file.fileno(), 0, access=mmap.ACCESS_READ)))
+            encoder = Encoder(merges.value, Lexicon(mmap.mmap(file.fileno(), 0, access=mmap.ACCESS_READ)))
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
             texts = batch.column("text").to_pylist()
             ids, right = zip(*((None, True) if t is None else encoder.encode(t) for t in texts))

@@ -9,20 +9,21 @@ from hypothesis import strategies as st
 from sketchpress.llm import lexicon_bpe as L
 
 RANKS = L.read_ranks()
+MERGES = L.Merges(RANKS)
 REFERENCE = tiktoken.Encoding("own", pat_str=L.PATTERN, mergeable_ranks=RANKS, special_tokens={})
 
 
 @settings(max_examples=300, deadline=None)
 @given(st.text())
 def test_merging_is_exact(text):
-    ids, exact = L.Encoder(RANKS).encode(text)
+    ids, exact = L.Encoder(MERGES).encode(text)
     assert exact and ids.tolist() == REFERENCE.encode_ordinary(text)
 
 
 def test_long_words_and_pieces():
     rng = random.Random(0)
     for text in ["a" * 5000, "".join(rng.choices("abcdeé", k=4000)), "word, and " * 250_000]:
-        ids, exact = L.Encoder(RANKS).encode(text)
+        ids, exact = L.Encoder(MERGES).encode(text)
     assert exact and ids.tolist() == REFERENCE.encode_ordinary(text)
     assert len(list(L.text_pieces("word and " * 250_000))) > 1
 
