@@ -174,20 +174,12 @@ def _trace(back: np.ndarray, last: np.ndarray) -> np.ndarray:
 def optimal(counters: np.ndarray, lam: int, ignore_zero: bool = False, blocks: int | None = None):
     """(indicators, representatives, error) of the assignment to two neighbouring clusters with the least total error.
 
-    With blocks, stretches of the chain are solved side by side for each state they may begin in, joined by their end
-    states, and traced back side by side: the same optimum in fewer, wider steps.
+    With blocks, stretches of the chain are solved side by side: the same optimum in fewer, wider steps.
     """
     groups, exists = grouped(np.asarray(counters, dtype=np.int64), lam)
     used = exists & (groups != 0) if ignore_zero else exists
     parts, n = Parts(groups, used), len(groups)
-    begin = parts.left_max[0] * parts.left_n[0]
-    blocks = min(n, max(1, n // 256) if blocks is None else blocks)
-    length = n // blocks
-    if blocks <= 1 or length < 2:
-        cost, back = _chain(parts, np.array([0]), n, begin[None])
-        states = _trace(back, (cost[0] + _end(parts, n - 1)).argmin()[None])[:, 0]
-    else:
-        states = _in_blocks(parts, n, blocks, length, begin)
+    states = _states(parts, n, max(1, n // _LENGTH) if blocks is None else min(blocks, n))
     indicators = parts.indicators(states)
     if ignore_zero:
         indicators[groups == 0] = 0
@@ -195,6 +187,53 @@ def optimal(counters: np.ndarray, lam: int, ignore_zero: bool = False, blocks: i
     return indicators.reshape(-1)[: len(counters)], reps, int(total_error(groups, indicators, reps, used))
 
 
+_LENGTH, _OVERLAP = 256, 24
+
+
+def _states(parts: Parts, n: int, blocks: int) -> np.ndarray:
+    """The best state of every group.
+
+    Every block but the first begins some groups early, with no prices. Where the prices it has when it gets to its own
+    groups differ from those that the block before it ends with by a constant only, its choices are the true ones; the
+    others, which are rare, are solved again from the true prices.
+    """
+    length = n // blocks
+    first = np.arange(blocks) * length
+    early = min(_OVERLAP, length) if blocks > 1 else 0
+    begin = parts.left_max[0] * parts.left_n[0]
+    cost = np.zeros((blocks, len(begin)), dtype=np.int64)
+    if early:
+        warm, _ = _chain(parts, first[1:] - early, early, cost[1:])
+        into = warm[:, :, None] + parts.price(first[1:] - 1, first[1:])
+        cost[1:] = into.min(axis=1)
+    cost[0] = begin
+    ends, back = _chain(parts, first, length, cost)
+    for k in range(1, blocks):
+        if ((ends[k - 1] - ends[k - 1, 0]) != (warm[k - 1] - warm[k - 1, 0])).any():
+            again = (ends[k - 1][:, None] + parts.price(first[k] - 1, first[k])).min(axis=0)
+            ends[k : k + 1], back[:, k : k + 1] = _chain(parts, first[k : k + 1], length, again[None])
+    rest = n - blocks * length
+    last = ends[-1]
+    if rest:
+        start = (last[:, None] + parts.price(first[-1] + length - 1, first[-1] + length)).min(axis=0)
+        tail, tail_back = _chain(parts, first[-1:] + length, rest, start[None])
+        tail_states = _trace(tail_back, (tail[0] + _end(parts, n - 1)).argmin()[None])[:, 0]
+        at = int((last + parts.price(first[-1] + length - 1, first[-1] + length)[:, tail_states[0]]).argmin())
+    else:
+        at = int((last + _end(parts, n - 1)).argmin())
+    chosen = np.empty(blocks, dtype=np.int64)
+    every = np.arange(len(begin))
+    starts = np.broadcast_to(every, (blocks, len(begin)))  # for each last state of a block, its first one
+    for i in range(length - 1, 0, -1):
+        starts = np.take_along_axis(back[i], starts, axis=1)
+    for k in range(blocks - 1, -1, -1):
+        chosen[k] = at
+        if k:
+            at = int((ends[k - 1] + parts.price(first[k] - 1, first[k])[:, starts[k, at]]).argmin())
+    states = _trace(back, chosen).T.reshape(-1)
+    return np.concatenate([states, tail_states]) if rest else states
+
+
 def _end(parts: Parts, last: int) -> np.ndarray:
     return parts.right_max[last] * parts.right_n[last]
 
@@ -230,27 +269,6 @@ def border_states(inner: np.ndarray, between: np.ndarray, begin: np.ndarray, end
     return np.array(states[::-1]).reshape(-1, 2)
 
 
-def _in_blocks(parts: Parts, n: int, blocks: int, length: int, begin: np.ndarray) -> np.ndarray:
-    first = np.arange(blocks) * length
-    inner = block_prices(parts, first, length)
-    between = parts.price(first[1:] - 1, first[1:])
-    tail_first = blocks * length  # the groups past the last whole block are a chain of their own
-    s = begin.shape[0]
-    if tail_first < n:
-        tail = block_prices(parts, np.array([tail_first]), n - tail_first)
-        ends = border_states(np.concatenate([inner, tail]), np.concatenate([between, parts.price(np.array([tail_first - 1]), np.array([tail_first]))]), begin, _end(parts, n - 1))
-    else:
-        ends = border_states(inner, between, begin, _end(parts, n - 1))
-    start = np.where(np.arange(s)[None, :] == ends[:blocks, :1], 0, _NEVER)
-    _, back = _chain(parts, first, length, start)
-    states = _trace(back, ends[:blocks, 1]).T.reshape(-1)
-    if tail_first < n:
-        start = np.where(np.arange(s) == ends[-1, 0], 0, _NEVER)[None]
-        _, back = _chain(parts, np.array([tail_first]), n - tail_first, start)
-        states = np.concatenate([states, _trace(back, ends[-1:, 1])[:, 0]])
-    return states
-
-
 def by_enumeration(counters: np.ndarray, lam: int, ignore_zero: bool = False) -> int:
     """The least total error, from all 2^lam splits of every group; for lam up to 6."""
     if lam > 6:
