@@ -562,7 +562,7 @@ def wire_size(spark, d):
 
 @query("SELECT * FROM (VALUES ('clusters', 9::BIGINT), ('max_fold', 384::BIGINT), ('sum_fold', 474::BIGINT)) t(method, total_error)")
 def example_totals(spark, d):
-    """Six counters in two groups: 384 for max_fold, where the reference prints 381."""
+    """Total errors of six counters in two groups, by method."""
     cells = spark.createDataFrame([(0, 6, 0), (1, 102, 1), (2, 8, 0), (3, 105, 1), (4, 7, 0), (5, 9, 0)], "pos int, val long, c int")
     group = F.floor(F.col("pos") / 3)
     error = lambda key, rep: cells.groupBy(key).agg((rep("val") * F.count("*") - F.sum("val")).alias("e")).agg(F.sum("e").alias("total_error"))
