@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from sketchpress.functions.hashing import start_indicator
 from sketchpress.operators import kernels
 from sketchpress.operators.wire import pack_bits, unpack_column
+from sketchpress.sources.shared import shared_folder
 from sketchpress.spec import CompressSpec, SketchSpec, groups_of, representative
 
 CLUSTERED = "reps array<double>, indicators binary, w_o int, lam int, mu int, iterations int, comp_error double"
@@ -105,6 +106,7 @@ def iterate_groups(groups: DataFrame, spec: SketchSpec, how: CompressSpec, by: l
     for t in range(1, how.iters + 1):
         cells = _assigned(cells, reps, spec.width, lam, mu, statistic, by)
         if t % every == 0:
+            shared_folder(cells.sparkSession)
             cells = cells.checkpoint()
         reps = _represented(cells, statistic, by)
     return cells, reps
