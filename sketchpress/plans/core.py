@@ -150,7 +150,7 @@ def _cu_stream(spark, d) -> DataFrame:
 
 @query(CU_SQL)
 def cu_build(spark, d):
-    """Of the first 2,000 events: the SQL that checks it copies the counters for every row. cu_whole_stream has no such bound."""
+    """Of the first 2,000 events: the SQL that checks it copies the counters for every row. cu_build_whole has no such bound."""
     return sketches.build_conservative(_cu_stream(spark, d), CU, [], order=("ts", "event_id"))
 
 
@@ -163,6 +163,23 @@ def cu_query(spark, d):
     return sketches.query(sketches.build_conservative(stream, CU, [], order=("ts", "event_id")), counts(stream), CU)
 
 
+def _cu_events(spark, d) -> DataFrame:
+    return streams.event_keys(spark, d).select("key", "ts", "event_id")
+
+
+@query()
+def cu_build_whole(spark, d):
+    """cu_build of all events."""
+    return sketches.build_conservative(_cu_events(spark, d), CU, [], order=("ts", "event_id"))
+
+
+@query()
+def cu_query_whole(spark, d):
+    """cu_query of all events: every key with its count and its answer."""
+    stream = _cu_events(spark, d)
+    return sketches.query(sketches.build_conservative(stream, CU, [], order=("ts", "event_id")), counts(stream), CU)
+
+
 @query()
 def cu_whole_stream(spark, d):
     """Conservative sketches of all events, one per device."""
