@@ -8,7 +8,8 @@ pairs of segments are what documents are joined by. Beyond 11 errors of 115 the
 two segments with at most 2 errors each, or a codeword shared by more distant ones, bring together.
 
 A first search by the nearest codewords alone (10 keys each) links most copies; the full one (about 284 keys) then only
-looks at pairs that are not connected yet, which gives the same groups without the pairs within a large one.
+looks at pairs that are not connected yet, which gives the same groups without the pairs within a large one. Both
+compare whole fingerprints in the bucket: no pair that shares a key is dropped by less than its distance.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sketchpress.llm.components import connected_components
-from sketchpress.llm.store import kept
+from sketchpress.llm.store import kept, release
 from sketchpress.llm.text_batches import batch_words, mix64
 
 BITS = 256
@@ -30,13 +31,14 @@ SEGMENTS = 5
 SEGMENT_BITS = 23
 #: Documents whose fingerprints differ in at most this many of BITS bits are near duplicates: a cosine of about 0.89.
 MAX_DISTANCE = 38
-#: A pair is looked at in full where the last 64 bits, which no segment holds, differ in at most this many.
-FRAGMENT_DISTANCE = 14
 #: Buckets of more members are searched row by row instead of gap by gap; both find the same pairs.
 LARGE_BUCKET = 128
 _GENERATOR = 0xC75
 _PRINTS = ["f0", "f1", "f2", "f3"]
 _PAIRS = list(combinations(range(SEGMENTS), 2))
+#: The full search takes so many of the pairs of segments at a time: its rows carry whole fingerprints, and a round's
+#: rows leave the disk before the next round's are written.
+ROUND = 2
 
 
 def _remainder(word: int) -> int:
@@ -82,20 +84,21 @@ def segments(prints: np.ndarray) -> np.ndarray:
     return np.stack([*parts, last & mask], axis=1)
 
 
-def search_keys(prints: np.ndarray, nearest: bool = False) -> tuple[np.ndarray, np.ndarray]:
+def search_keys(prints: np.ndarray, nearest: bool = False, chosen: range = range(len(_PAIRS))) -> tuple[np.ndarray, np.ndarray]:
     """(keys, number of keys of each fingerprint), the keys of one after those of the other.
 
-    A key is a pair of segments with a codeword of each; with nearest, the nearest codewords alone.
+    A key is a pair of segments, of the chosen ones, with a codeword of each; with nearest, the nearest codewords alone.
     """
     index, counts = codeword_indices(segments(prints))
     if nearest:
         index, counts = index[..., :1], counts[..., :1]
     n, each = len(prints), index.shape[-1] ** 2
-    keys = np.empty((n, len(_PAIRS), each), dtype=np.int32)
+    keys = np.empty((n, len(chosen), each), dtype=np.int32)
     valid = np.empty(keys.shape, dtype=bool)
-    for p, (a, b) in enumerate(_PAIRS):
-        keys[:, p] = (p << 24 | index[:, a, :, None] << 12 | index[:, b, None, :]).reshape(n, each)
-        valid[:, p] = (counts[:, a, :, None] & counts[:, b, None, :]).reshape(n, each)
+    for at, p in enumerate(chosen):
+        a, b = _PAIRS[p]
+        keys[:, at] = (p << 24 | index[:, a, :, None] << 12 | index[:, b, None, :]).reshape(n, each)
+        valid[:, at] = (counts[:, a, :, None] & counts[:, b, None, :]).reshape(n, each)
     return keys[valid], valid.sum((1, 2))
 
 
@@ -128,7 +131,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return docs.where("doc_id is not null and text <> ''").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, f0 long, f1 long, f2 long, f3 long")
 
 
-def _keyed(nearest: bool, carried: list[str]):
+def _keyed(nearest: bool, carried: list[str], chosen: range = range(len(_PAIRS))):
     """A row for each key, with the carried columns; in the order of the keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -136,7 +139,7 @@ def _keyed(nearest: bool, carried: list[str]):
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
                 prints = np.stack([batch.column(c).to_numpy() for c in _PRINTS], axis=1)
-                keys, n = search_keys(prints.view(np.uint64), nearest)
+                keys, n = search_keys(prints.view(np.uint64), nearest, chosen)
                 order = np.argsort(keys, kind="stable")
                 row = np.repeat(np.arange(len(prints)), n)[order]
                 columns = [keys[order], *(batch.column(c).to_numpy()[row] for c in carried)]
@@ -173,22 +176,23 @@ def _first_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs (a, b) of a bucket whose labels differ and whose fragments are near."""
-    for key, ids, label, fragment in _runs(batches, ["key", "doc_id", "label", "f3"]):
+    """The near pairs (a, b) of a bucket whose labels differ."""
+    for key, ids, label, *words in _runs(batches, ["key", "doc_id", "label", *_PRINTS]):
         if not len(key):
             continue
+        prints = np.stack(words, axis=1).view(np.uint64)
         first, length = _lengths(key)
         mixed = np.minimum.reduceat(label, first) != np.maximum.reduceat(label, first)
         at, gap, pairs = np.flatnonzero(np.repeat(mixed & (length <= LARGE_BUCKET), length)), 1, []
         while len(at := at[at + gap < len(key)]) and len(at := at[key[at] == key[at + gap]]):
-            near = at[(label[at] != label[at + gap]) & (np.bitwise_count(fragment[at] ^ fragment[at + gap]) <= FRAGMENT_DISTANCE)]
+            near = at[(label[at] != label[at + gap]) & _near(prints[at], prints[at + gap])]
             pairs.append(np.stack([ids[near], ids[near + gap]], axis=1))
             gap += 1
         for k in np.flatnonzero(mixed & (length > LARGE_BUCKET)):
             part = slice(first[k], first[k] + length[k])
             labels, counts = np.unique(label[part], return_counts=True)
             for i in np.flatnonzero(label[part] != labels[counts.argmax()]) + first[k]:
-                near = (label[part] != label[i]) & (np.bitwise_count(fragment[part] ^ fragment[i]) <= FRAGMENT_DISTANCE)
+                near = (label[part] != label[i]) & _near(prints[part], prints[i])
                 pairs.append(np.stack([np.full(near.sum(), ids[i]), ids[part][near]], axis=1))
         yield from _pairs(pairs)
 
@@ -226,6 +230,12 @@ def _in_order(rows: DataFrame) -> DataFrame:
     return rows.repartition("key").sortWithinPartitions("key")
 
 
+def _links(labelled: DataFrame, chosen: range) -> DataFrame:
+    """(a, b): the near pairs of unlike labels that share a key of the chosen pairs of segments."""
+    rows = labelled.mapInArrow(_keyed(False, ["doc_id", "label", *_PRINTS], chosen), "key int, doc_id long, label long, f0 long, f1 long, f2 long, f3 long")
+    return kept(_in_order(rows).mapInArrow(_candidates, "a long, b long").distinct())
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, duplicate_of): every document that a kept one stands for, each group keeping its least doc_id.
 
@@ -239,13 +249,11 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     wide = "doc_id long, f0 long, f1 long, f2 long, f3 long"
     first = kept(_in_order(unique.mapInArrow(_keyed(True, ["doc_id", *_PRINTS]), f"key int, {wide}")).mapInArrow(_first_links, "a long, b long").distinct())
     roots = connected_components(first)
-    labelled = unique.join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("label"), *_PRINTS)
-    rows = labelled.mapInArrow(_keyed(False, ["doc_id", "label", "f3"]), "key int, doc_id long, label long, f3 long")
-    pairs = _in_order(rows).mapInArrow(_candidates, "a long, b long").distinct()
-    for side in "ab":
-        pairs = pairs.join(unique.select(F.col("doc_id").alias(side), *[F.col(c).alias(f"{side}_{c}") for c in _PRINTS]), side)
-    distance = sum((F.bit_count(F.col(f"a_{c}").bitwiseXOR(F.col(f"b_{c}"))) for c in _PRINTS), F.lit(0))
-    near = first.union(pairs.where(distance <= MAX_DISTANCE).select("a", "b"))
+    labelled = kept(unique.join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("label"), *_PRINTS))
+    near = first
+    for at in range(0, len(_PAIRS), ROUND):
+        near = near.union(_links(labelled, range(at, min(at + ROUND, len(_PAIRS)))))
+        release(docs.sparkSession)
     copies = prints.join(same, _PRINTS).where("doc_id <> least").select("doc_id", "least")
     groups = connected_components(near.union(copies))
     return groups.where("node <> root").select(F.col("node").alias("doc_id"), F.col("root").alias("duplicate_of"))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -32,6 +33,12 @@ def kept(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Free the shuffle files that no table needs any more: Spark deletes them once the driver has collected their plans."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def hadoop_path(spark: SparkSession, path: str):
     """(file system, path) of the JVM."""
     inner = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)

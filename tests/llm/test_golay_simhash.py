@@ -1,6 +1,8 @@
 import random
 
 import numpy as np
+import pyarrow as pa
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -77,3 +79,43 @@ def test_large_buckets_and_ties(spark):
     left = G.drop_near_duplicates(docs)
     assert sorted(-1 if r.doc_id is None else r.doc_id for r in left.collect()) == [-1, 0, 1000, 2000, 2001, 2002, 2003, 3000]
     assert G.near_duplicates(docs.limit(0)).count() == 0
+
+
+def test_a_pair_is_found_wherever_its_errors_lie():
+    rng = np.random.default_rng(2)
+    a = rng.integers(0, 2**63, 4, dtype=np.int64)
+
+    def found(b):
+        words = {f"f{k}": [a[k], b[k]] for k in range(4)}
+        batch = pa.RecordBatch.from_pydict({"key": pa.array([5, 5], pa.int32()), "doc_id": [1, 2], "label": [1, 2], **words})
+        return [x.to_pylist() for x in G._candidates(iter([batch]))]
+
+    for word in range(4):
+        b = a.copy()
+        for bit in range(G.MAX_DISTANCE):
+            b[word] ^= np.int64(1 << bit)
+            assert found(b) == [[{"a": 1, "b": 2}]], (word, bit)
+        b[3 - word] ^= np.int64(1)
+        assert not found(b)
+
+
+def test_recall_of_planted_distances(spark):
+    """Pairs at each distance to MAX_DISTANCE with errors at random places: all that share a key are found."""
+    rng = random.Random(3)
+    pairs, shared = [], set()
+    for n in range(600):
+        a = [rng.getrandbits(64) for _ in range(4)]
+        b = list(a)
+        for bit in rng.sample(range(256), 24 + n % 15):
+            b[bit // 64] ^= 1 << bit % 64
+        keys, count = G.search_keys(np.array([a, b], dtype=np.uint64))
+        if set(keys[: count[0]]) & set(keys[count[0] :]):
+            shared.add(2 * n + 1)
+        pairs += [(2 * n, a), (2 * n + 1, b)]
+    table = [(i, *np.array(f, dtype=np.uint64).view(np.int64).tolist()) for i, f in pairs]
+    prints = spark.createDataFrame(table, "doc_id long, f0 long, f1 long, f2 long, f3 long")
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(G, "fingerprints", lambda docs: prints)
+        got = {r.doc_id: r.duplicate_of for r in G.near_duplicates(prints).collect()}
+    assert got == {i: i - 1 for i in shared}
+    assert len(shared) >= 0.9 * len(pairs) / 2
