@@ -16,7 +16,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 from pyspark import TaskContext
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sketchpress.llm.store import make_folder, open_folder
@@ -29,7 +29,8 @@ TAPS = 24
 BEGIN_DB, END_DB = 10.0, 16.0
 _FLOOR = 1e-10
 _BLOCK = 1 << 15
-SCHEMA = "doc_id long, chunk int, start_s double, end_s double, sounding boolean, log_mel array<float>"
+_SPANS = pa.list_(pa.struct([("start_s", pa.float64()), ("end_s", pa.float64())]))
+SCHEMA = "doc_id long, chunk int, start_s double, end_s double, sounding boolean, segments array<struct<start_s: double, end_s: double>>, log_mel array<float>"
 
 
 def wav_bytes(samples: Column, rate: int) -> Column:
@@ -125,6 +126,13 @@ def sounding(energy: np.ndarray) -> np.ndarray:
     return np.where(last >= 0, state[last], 0).astype(bool)
 
 
+def _edges(on: np.ndarray, samples: int) -> tuple[np.ndarray, np.ndarray, list[dict[str, float]]]:
+    """First and last frames of the segments, and the seconds they span."""
+    edge = np.diff(np.r_[0, on, 0].astype(int))
+    first, last = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1) - 1
+    return first, last, [{"start_s": a * HOP / RATE, "end_s": min(samples, b * HOP + FRAME) / RATE} for a, b in zip(first.tolist(), last.tolist())]
+
+
 def _chunks(doc_id: int | None, data: bytes | None) -> Iterator[tuple]:
     decoded = decode_wav(data)
     if decoded is None or not len(decoded[0]):
@@ -132,18 +140,22 @@ def _chunks(doc_id: int | None, data: bytes | None) -> Iterator[tuple]:
     x = resample(*decoded)
     mel, energy = features(x)
     on, seconds = sounding(energy), len(x) / RATE
+    first, last, spans = _edges(on, len(x))
     n = -(-len(mel) // FRAMES)
     tensors = np.full((n * FRAMES, BANDS), np.float32(np.log(_FLOOR)))
     tensors[: len(mel)] = mel
     tensors = tensors.reshape(n, FRAMES * BANDS)
     for i in range(n):
         end = min(seconds, (((i + 1) * FRAMES - 1) * HOP + FRAME) / RATE)
-        yield doc_id, i, i * FRAMES * HOP / RATE, end, bool(on[i * FRAMES : (i + 1) * FRAMES].any()), tensors[i]
+        met = spans[np.searchsorted(last, i * FRAMES) : np.searchsorted(first, (i + 1) * FRAMES)]
+        yield doc_id, i, i * FRAMES * HOP / RATE, end, bool(on[i * FRAMES : (i + 1) * FRAMES].any()), met, tensors[i]
 
 
 def log_mel(media: DataFrame) -> DataFrame:
-    """(doc_id, chunk, start_s, end_s, sounding, log_mel) for media (doc_id, audio): FRAMES x BANDS values in row order.
+    """(doc_id, chunk, start_s, end_s, sounding, segments, log_mel) for media (doc_id, audio): FRAMES x BANDS values in row order.
 
+    segments has the whole spans of the segments that the chunk has frames of: one that goes on over several chunks
+    stands in each of them with the same start and end.
     The last tensor of a recording is filled up with silence; end_s says where its sound ends. Null, empty or
     undecodable audio gives no rows; a null doc_id is kept; repeated rows give repeated tensors.
     """
@@ -164,11 +176,11 @@ def log_mel(media: DataFrame) -> DataFrame:
 
 
 def _tensor_rows(rows: list[tuple]) -> pa.RecordBatch:
-    ids, chunks, starts, ends, on, tensors = zip(*rows)
+    ids, chunks, starts, ends, on, spans, tensors = zip(*rows)
     offsets = pa.array(np.arange(len(rows) + 1, dtype=np.int32) * FRAMES * BANDS)
     lists = pa.ListArray.from_arrays(offsets, pa.array(np.concatenate(tensors)))
-    columns = [pa.array(ids, pa.int64()), pa.array(chunks, pa.int32()), pa.array(starts), pa.array(ends), pa.array(on), lists]
-    return pa.RecordBatch.from_arrays(columns, names=["doc_id", "chunk", "start_s", "end_s", "sounding", "log_mel"])
+    columns = [pa.array(ids, pa.int64()), pa.array(chunks, pa.int32()), pa.array(starts), pa.array(ends), pa.array(on), pa.array(spans, _SPANS), lists]
+    return pa.RecordBatch.from_arrays(columns, names=["doc_id", "chunk", "start_s", "end_s", "sounding", "segments", "log_mel"])
 
 
 def segments(media: DataFrame) -> DataFrame:
@@ -181,9 +193,7 @@ def segments(media: DataFrame) -> DataFrame:
                 decoded = decode_wav(audio.as_py())
                 if decoded is not None and len(decoded[0]):
                     x = resample(*decoded)
-                    edge = np.diff(np.r_[0, sounding(features(x)[1]), 0].astype(int))
-                    for a, b in zip(np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)):
-                        rows.append((doc_id.as_py(), a * HOP / RATE, min(len(x), (b - 1) * HOP + FRAME) / RATE))
+                    rows.extend((doc_id.as_py(), s["start_s"], s["end_s"]) for s in _edges(sounding(features(x)[1]), len(x))[2])
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.float64(), pa.float64()))], names=["doc_id", "start_s", "end_s"])
 
@@ -219,3 +229,8 @@ def write_tensors(rows: DataFrame, folder: str) -> int:
 
     make_folder(rows.sparkSession, folder)
     return rows.mapInArrow(run, "n long").agg(F.sum("n")).first()[0] or 0
+
+
+def read_tensors(spark: SparkSession, folder: str) -> DataFrame:
+    """The rows that write_tensors wrote, with log_mel as a plain array; none from a folder without files."""
+    return spark.read.schema(SCHEMA).parquet(folder)

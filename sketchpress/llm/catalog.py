@@ -24,10 +24,15 @@ def op1_quality_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_audio_features(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The tables hold no sound: the bytes of each whole text stand for a recording, as samples of 8 bits at 22,050 Hz."""
+    """The tables hold no sound: the bytes of each whole text stand for a recording, as samples of 8 bits at 22,050 Hz.
+
+    The tensors are stored in the shared folder; the rows, with the spans of segments, are what is read back from there.
+    """
     docs = _table(spark, sf_dir, "documents")
     samples = F.when(F.length("text") > 0, F.col("text").cast("binary"))
-    return audio_features.log_mel(docs.select("doc_id", audio_features.wav_bytes(samples, 22_050).alias("audio")))
+    folder = f"{shared_folder(spark)}/tensors-{uuid.uuid4().hex}"
+    audio_features.write_tensors(audio_features.log_mel(docs.select("doc_id", audio_features.wav_bytes(samples, 22_050).alias("audio"))), folder)
+    return audio_features.read_tensors(spark, folder)
 
 
 def op3_line_frequency(spark: SparkSession, sf_dir: str) -> DataFrame:

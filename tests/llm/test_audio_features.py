@@ -5,6 +5,7 @@ import pyarrow.parquet as pq
 import pytest
 
 from sketchpress.llm import audio_features as A
+from sketchpress.llm import catalog
 
 
 def wav(samples: np.ndarray, rate: int, channels: int = 1) -> bytes:
@@ -83,3 +84,19 @@ def test_text_as_sound(spark):
     x, rate = A.decode_wav(bytes(row[0].w))
     assert rate == 22_050 and row[1].w is None
     assert np.allclose(x, (np.frombuffer(("aé" * 70_000).encode(), np.uint8).astype(float) - 128) / 128)
+
+
+def test_query_stores_tensors_and_returns_them_with_segments(spark, tiny, tmp_path, monkeypatch):
+    monkeypatch.setattr(catalog, "shared_folder", lambda _: f"file://{tmp_path}")
+    got = catalog.op2_audio_features(spark, tiny).collect()
+    (folder,) = tmp_path.glob("tensors-*")
+    table = pq.read_table(folder)
+    assert str(table.schema.field("log_mel").type).startswith("extension<arrow.fixed_shape_tensor")
+    assert len(table) == len(got) > 0 and all(len(r.log_mel) == A.FRAMES * A.BANDS for r in got)
+    docs = spark.read.parquet(f"{tiny}/documents.parquet").where("text <> ''")
+    media = docs.select("doc_id", A.wav_bytes(docs.text.cast("binary"), 22_050).alias("audio"))
+    want = {(r.doc_id, r.start_s, r.end_s) for r in A.segments(media).collect()}
+    assert {(r.doc_id, s.start_s, s.end_s) for r in got for s in r.segments} == want
+    assert all(bool(r.segments) == r.sounding for r in got)
+    plain = {(r.doc_id, r.chunk): r.log_mel for r in A.log_mel(media).collect()}
+    assert {(r.doc_id, r.chunk): r.log_mel for r in got} == plain
