@@ -23,6 +23,10 @@ MAX_TERMS = 8192
 DIMENSIONS = 64
 NEIGHBOURS = 25
 BLOCK = 256
+#: A word's share of toxic voters counts so many voters of the average share besides its own, so that rare words stay low.
+TOXIC_PRIOR = 5
+#: A toxic_score from here on says that a text is toxic. It isn't part of keep, which follows quality.
+TOXIC_THRESHOLD = 0.5
 DIGITS = 5
 #: Two terms of a document's shape: tokens that repeat the one before, and unusual punctuation, each per hundred
 #: tokens and beyond the share that ordinary prose has.
@@ -49,7 +53,8 @@ def document_terms(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 @dataclass(frozen=True)
 class LatentVoters:
-    """terms: sorted word hashes; idf and axes: a row per term; vectors: unit rows; quality, toxic: labels in [0, 1]."""
+    """terms: sorted word hashes; idf and axes: a row per term; vectors: unit rows; quality, toxic: labels in [0, 1];
+    toxic_share: of each term, the part of its voters that are toxic."""
 
     terms: np.ndarray
     idf: np.ndarray
@@ -57,6 +62,16 @@ class LatentVoters:
     vectors: np.ndarray
     quality: np.ndarray
     toxic: np.ndarray
+    toxic_share: np.ndarray
+
+    def toxicity(self, documents: list[np.ndarray]) -> np.ndarray:
+        """The greatest share of toxic voters that a known word of each document has; NaN where no word is known."""
+        scores = np.full(len(documents), np.nan)
+        for i, hashes in enumerate(documents if len(self.terms) else []):
+            words = np.unique(hashes)
+            at = np.minimum(np.searchsorted(self.terms, words), len(self.terms) - 1)
+            scores[i] = self.toxic_share[at[self.terms[at] == words]].max(initial=-1)
+        return np.where(scores < 0, np.nan, scores)
 
     def project(self, documents: list[np.ndarray]) -> np.ndarray:
         """Unit latent vectors of documents given as word hashes. Rows are zero where no word is known."""
@@ -139,11 +154,12 @@ def _decompose(terms: list[np.ndarray], counts: list[np.ndarray], quality: np.nd
     vocabulary, df = all_terms[top], df[top]
     idf = np.log((1 + n) / (1 + df)).astype(np.float32) + 1
     if not len(vocabulary):
-        return LatentVoters(vocabulary, idf, np.zeros((0, dimensions), np.float32), np.zeros((n, dimensions), np.float32), quality, toxic)
-    dense = np.zeros((n, len(vocabulary)), dtype=np.float32)
+        return LatentVoters(vocabulary, idf, np.zeros((0, dimensions), np.float32), np.zeros((n, dimensions), np.float32), quality, toxic, idf)
+    dense, toxic_df = np.zeros((n, len(vocabulary)), dtype=np.float32), np.zeros(len(vocabulary))
     for i, (u, c) in enumerate(zip(terms, counts)):
         at = np.minimum(np.searchsorted(vocabulary, u), len(vocabulary) - 1)
         known = vocabulary[at] == u
+        toxic_df[at[known]] += toxic[i]
         dense[i, at[known]] = _frequency(u[known], c[known]) * idf[at[known]]
     dense /= np.maximum(np.linalg.norm(dense, axis=1, keepdims=True), 1e-9)
     k = min(dimensions, n, len(vocabulary))
@@ -152,13 +168,15 @@ def _decompose(terms: list[np.ndarray], counts: list[np.ndarray], quality: np.nd
         basis, _ = np.linalg.qr(dense.T @ (dense @ basis))
     _, _, right = np.linalg.svd(dense @ basis, full_matrices=False)
     axes = (basis @ right.T)[:, :k].astype(np.float32)
-    return LatentVoters(vocabulary, idf, axes, _unit(dense @ axes), quality, toxic)
+    share = (toxic_df + TOXIC_PRIOR * toxic.mean()) / (df + TOXIC_PRIOR)
+    return LatentVoters(vocabulary, idf, axes, _unit(dense @ axes), quality, toxic, share)
 
 
 def classify(docs: DataFrame, model: LatentVoters, threshold: float = 0.5) -> DataFrame:
     """docs with quality_score, toxic_score and keep; input columns of these names are replaced.
 
-    keep is false where quality_score is below the threshold, and for null or wordless texts, whose scores are null.
+    toxic_score is the greatest smoothed share of toxic voters among those that have one of the text's words; from
+    TOXIC_THRESHOLD on the text counts as toxic. keep is false where quality_score is below the threshold, and for null or wordless texts, whose scores are null.
     A text none of whose words is known, or a model without voters, gives null scores and keep = true. Repeated rows
     are scored alike; a text of any length is scored whole.
     """
@@ -170,7 +188,7 @@ def classify(docs: DataFrame, model: LatentVoters, threshold: float = 0.5) -> Da
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
             quality, toxic, wordless = [], [], []
             for group in _documents(batch.column("text").to_pylist()):
-                q, t = voters.vote(voters.project(group))
+                q, t = voters.vote(voters.project(group))[0], voters.toxicity(group)
                 quality.append(q), toxic.append(t), wordless.append([not len(x) for x in group])
             q, t = np.round(np.concatenate(quality), DIGITS), np.round(np.concatenate(toxic), DIGITS)
             keep = ~np.concatenate(wordless) & ~(q < threshold)

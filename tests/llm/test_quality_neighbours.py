@@ -40,3 +40,12 @@ def test_edge_rows(spark):
     assert got == {(1, "", False), (2, "good word", True), (None, "bad ### j", True), (3, "word word", True), (4, "zzz", True)}
     assert Q.classify(docs.limit(0), Q.fit(docs, labels)).count() == 0
     assert Q.classify(docs, Q.fit(docs, labels.limit(0))).where("keep").count() == 5
+
+
+def test_held_out_toxicity(spark, small):
+    docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
+    model = Q.fit(docs, labels.where("doc_id % 2 = 0"))
+    out = Q.classify(docs.select("doc_id", "text"), model).join(labels.where("doc_id % 2 = 1"), "doc_id").toPandas()
+    found = out.toxic_score >= Q.TOXIC_THRESHOLD
+    assert found[out.toxic == 1].mean() >= 0.6  # of 16 toxic voters; 0.83 with the 218 of half of sf0.1's labels
+    assert found[out.toxic == 0].mean() <= 0.01
