@@ -44,10 +44,11 @@ def _curves(spark, d, target: str, loss: str, rate: float, epochs: int):
 
 @query()
 def lr_codec_curve(spark, d):
-    """Loss by epoch of the three ways to send gradients; 5 epochs, of the 30 that the tests and the bench may run."""
+    """Loss by epoch of the three ways to send gradients; 5 epochs of the published 30, which nothing here runs."""
     return _curves(spark, d, "quality", "logistic", 4.0, 5)
 
 
 @query()
 def linreg_codec_curve(spark, d):
+    """The same of least squares; 5 epochs, which don't show how many it takes to reach a loss."""
     return _curves(spark, d, "length", "squared", 0.5, 5)
