@@ -35,8 +35,13 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources weighing by the roots of their tokens, at the least budget that leaves no document out."""
-    return source_mixing.mix(docs)
+    """Sources weighing by the roots of their tokens, at the least budget that leaves no document out.
+
+    Which documents of a source are repeated follows the labels' quality, unlabelled ones lying between, as in op6.
+    """
+    judged = spark.read.parquet(f"{sf_dir}/labels.parquet").groupBy("doc_id").agg(F.min("quality").alias("_quality"))
+    weight = F.when(F.col("_quality") == 1, 1.0).when(F.col("_quality") == 0, 0.25).otherwise(0.5)
+    return source_mixing.mix(docs.join(judged, "doc_id", "left"), weight=weight).select(*docs.columns)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

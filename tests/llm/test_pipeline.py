@@ -73,3 +73,14 @@ def test_edge_rows(spark, tmp_path):
         spark.createDataFrame(data, schema).write.parquet(f"{folder}/documents.parquet")
         spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{folder}/labels.parquet")
         assert {r.doc_id for r in P.run(spark, str(folder)).collect()} == ({None, 3, 4} if data else set())
+
+
+def test_mix_weighs_by_the_labels(spark, tmp_path):
+    docs = spark.createDataFrame([(i, f"w{i} " * 20, "en", "a" if i < 2000 else "b", 1) for i in range(2200)], "doc_id long, text string, lang string, source string, n_chars long")
+    spark.createDataFrame([(i, i % 2, 0) for i in range(2200)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    mixed = P.mix_sources(spark, docs, str(tmp_path))
+    assert mixed.columns == docs.columns
+    n = Counter(r.doc_id for r in mixed.collect())
+    assert set(n) == set(range(2200))
+    again = [i for i in n if i >= 2000 and n[i] == max(n[j] for j in range(2000, 2200))]
+    assert 0 < len(again) < 200 and sum(i % 2 for i in again) > 0.6 * len(again)
