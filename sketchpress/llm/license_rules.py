@@ -223,12 +223,16 @@ def rules() -> tuple[Rule, ...]:
     return tuple(sorted(found, key=lambda r: -r.priority))
 
 
+#: Any run of blanks and comment marks; the marks of some languages count where a line begins with them.
+_BLANK = r"(?:(?:[\r\n][ \t]*+(?:--+|[%!>|]+|dnl\b|REM\b)|[\s#*/;])++)"
+
+
 def _compiled(rule: Rule) -> regex.Pattern:
     """The expression, without case. A blank in a sentence or name matches any blanks, line ends and comment marks."""
     if rule.kind in ("tag", "url"):
         return regex.compile(rule.pattern, regex.IGNORECASE)
     parts = regex.split(r"(\[[^\]]*\])", rule.pattern)
-    parts[::2] = [p.replace(" ", r"(?:[\s#*/;]{1,8})") for p in parts[::2]]
+    parts[::2] = [p.replace(" ", _BLANK) for p in parts[::2]]
     parts[1::2] = [p.replace(" ", r"\s") for p in parts[1::2]]
     return regex.compile("".join(parts), regex.IGNORECASE)
 

@@ -59,3 +59,13 @@ def test_edge_rows(spark):
     got = sorted((r.doc_id or 0, r.license_id, r.start) for r in R.detections(docs).collect())
     assert got == [(0, "MIT", 0), (3, "MIT", 0), (3, "MIT", 0), (4, "MIT", 2_000_000)]
     assert R.detections(docs.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("mark", ["         * ", "        // ", "    # ", "-- ", "            ---- ", "% ", "%% ", "! ", "\t\t;;; ", " " * 40, "dnl ", "\r\n\r\n  "])
+def test_sentences_wrapped_in_comments(mark):
+    words = "Licensed under the Apache License, Version 2.0".split()
+    text = mark + ("\n" + mark).join(words) + "."
+    found = SCANNER.scan(text)
+    assert [R.rules()[n].license_id for _, _, n in found] == ["Apache-2.0"] and found == SCANNER.scan(text, gated=False)
+    assert text[found[0][0] : found[0][1]].startswith("Licensed")
+
