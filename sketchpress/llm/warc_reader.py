@@ -23,7 +23,6 @@ from sketchpress.llm.store import hadoop_path, make_folder, open_folder
 SPLIT_BYTES = 64 << 20
 _MAGIC = b"\x1f\x8b\x08"
 _CHUNK, _STEP = 1 << 20, 1 << 16
-_LONGEST_HEADER = 1 << 16
 SCHEMA = "path string, offset long, record int, type string, uri string, record_id string, headers map<string,string>, payload binary"
 
 
@@ -74,7 +73,7 @@ def _records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
     """The records of one decoded member; what doesn't parse ends it."""
     at = 0
     while data.startswith(b"WARC/", at):
-        end = data.find(b"\r\n\r\n", at, at + _LONGEST_HEADER)
+        end = data.find(b"\r\n\r\n", at)
         if end < 0:
             return
         lines = data[at:end].decode("utf-8", "replace").split("\r\n")[1:]

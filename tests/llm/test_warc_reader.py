@@ -51,3 +51,11 @@ def test_round_trip_and_edge_files(spark, tmp_path):
     (tmp_path / "none").mkdir()
     assert W.read_warc(spark, f"file://{tmp_path}/none").count() == 0
     assert W.write_pages(pages.limit(0), f"file://{tmp_path}/e") == 0 and W.read_warc(spark, f"file://{tmp_path}/e").count() == 0
+
+
+def test_very_long_urls(spark, tmp_path):
+    rows = [(1, "http://a/" + "b c" * 100_000, "long"), (2, "http://a/", "short"), (3, "http://a/" + "x" * 65_536, "at the old bound")]
+    folder = f"file://{tmp_path}/w"
+    assert W.write_pages(spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1), folder) == 3
+    for split in (1000, 1 << 20):
+        assert sorted(map(tuple, W.pages_of(W.read_warc(spark, folder, split)).collect())) == rows
