@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sketchpress.llm.store import append_columns, kept
+from sketchpress.llm.store import append_columns, dropped, fresh, kept, without
 
 #: Frequent lines are sent to every task while they number at most this (16 bytes each); beyond it they are joined.
 MAX_SENT = 1 << 20
@@ -36,15 +36,15 @@ def normalised(line: Column) -> Column:
     return F.trim(F.regexp_replace(F.regexp_replace(F.lower(line), "[0-9]", "0"), "[ \\t\\r]+", " "))
 
 
-def _hashed_lines(docs: DataFrame, limits: LineLimits) -> DataFrame:
-    """docs with _lines, and _hashes: for each line its md5, or null where it is too short to count."""
-    lines = docs.withColumn("_lines", F.split(F.coalesce("text", F.lit("")), "\n"))
+def _hashed_lines(docs: DataFrame, limits: LineLimits, lines: str = "_lines", hashes: str = "_hashes") -> DataFrame:
+    """docs with its lines, and their hashes: for each line its md5, or null where it is too short to count."""
+    split = docs.withColumn(lines, F.split(F.coalesce("text", F.lit("")), "\n"))
 
     def hashed(line: Column) -> Column:
         normal = normalised(line)
         return F.when(F.length(normal) >= limits.least_chars, F.unhex(F.md5(normal)))
 
-    return lines.withColumn("_hashes", F.transform("_lines", hashed))
+    return split.withColumn(hashes, F.transform(lines, hashed))
 
 
 def frequent_lines(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFrame:
@@ -58,10 +58,6 @@ def frequent_lines(docs: DataFrame, limits: LineLimits = LineLimits()) -> DataFr
     return joined.where(F.col("documents") * limits.one_in > F.col("of")).select("source", "hash", "documents")
 
 
-def _left_percent(limits: LineLimits) -> Column:
-    return F.col("kept_chars") * 100 >= F.col("all_chars") * limits.least_percent_left
-
-
 _ADDED = ["kept_text", "n_lines", "n_removed", "keep"]
 
 
@@ -70,58 +66,62 @@ def clean(docs: DataFrame, limits: LineLimits = LineLimits(), max_sent: int = MA
 
     keep is false for null and blank texts, for those no line of which is left, and for depleted ones. A null text
     gives a null kept_text and no lines. A null source is a host of its own. Repeated rows are treated alike; rows that
-    share a doc_id are one document of their host. However the frequent lines get to the documents, the rows are the same.
+    share a doc_id are one document of their host. Other columns stay as they are, whatever their names; no documents
+    give no rows. However the frequent lines get to the documents, the rows are the same.
     """
+    docs = without(docs, _ADDED)
     frequent = kept(frequent_lines(docs, limits))
-    if frequent.count() <= max_sent:
-        return _clean_by_broadcast(docs, frequent, limits)
-    return _clean_by_join(docs, frequent, limits)
-
-
-def _finish(docs: DataFrame, out: DataFrame, limits: LineLimits) -> DataFrame:
-    chars = {n: F.aggregate(F.col(c), F.lit(0), lambda total, line: total + F.length(line)) for n, c in (("all_chars", "_lines"), ("kept_chars", "_left"))}
-    out = out.withColumns(chars)
-    keep = F.col("text").isNotNull() & (F.trim(F.array_join("_left", "")) != "") & _left_percent(limits)
-    n = F.when(F.col("text").isNull(), 0).otherwise(F.size("_lines"))
-    found = out.withColumn("_keep", F.coalesce(keep, F.lit(False)))
-    names = [c for c in docs.columns if c.lower() not in _ADDED]
-    return found.select(
-        *[F.col(f"`{c}`") for c in names],
-        F.when(F.col("text").isNotNull(), F.array_join("_left", "\n")).alias("kept_text"),
-        n.cast("int").alias("n_lines"), F.when(F.col("text").isNull(), 0).otherwise(F.size("_lines") - F.size("_left")).cast("int").alias("n_removed"), F.col("_keep").alias("keep"),
-    )
-
-
-def _clean_by_broadcast(docs: DataFrame, frequent: DataFrame, limits: LineLimits) -> DataFrame:
+    if frequent.count() > max_sent:
+        return _clean_by_join(docs, frequent, limits)
     found: dict[str | None, set[bytes]] = {}
     for source, lines in frequent.groupBy("source").agg(F.collect_list("hash")).collect():
         found[source] = set(map(bytes, lines))
+    dropped(frequent)
+    return _clean_by_broadcast(docs, found, limits)
+
+
+def _finish(docs: DataFrame, out: DataFrame, lines: str, left: str, limits: LineLimits) -> DataFrame:
+    """The columns of docs and those added; lines and left name the arrays of all lines and of those that stay."""
+    chars = lambda c: F.aggregate(F.col(c), F.lit(0), lambda total, line: total + F.length(line))
+    enough = chars(left) * 100 >= chars(lines) * limits.least_percent_left
+    keep = F.col("text").isNotNull() & (F.trim(F.array_join(left, "")) != "") & enough
+    count = lambda n: F.when(F.col("text").isNull(), 0).otherwise(n).cast("int")
+    return out.select(
+        *[F.col(f"`{c}`") for c in docs.columns],
+        F.when(F.col("text").isNotNull(), F.array_join(left, "\n")).alias("kept_text"),
+        count(F.size(lines)).alias("n_lines"), count(F.size(lines) - F.size(left)).alias("n_removed"), F.coalesce(keep, F.lit(False)).alias("keep"),
+    )
+
+
+def _clean_by_broadcast(docs: DataFrame, found: dict[str | None, set[bytes]], limits: LineLimits) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(found)
+    lines, hashes, left = fresh(docs, "_lines", "_hashes", "_left")
 
     def make():
         by_source = sent.value
 
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
-            left = []
-            for source, lines, hashes in zip(*(batch.column(c).to_pylist() for c in ("source", "_lines", "_hashes"))):
+            out = []
+            for source, each, hashed in zip(*(batch.column(c).to_pylist() for c in ("source", lines, hashes))):
                 bad = by_source.get(source)
-                left.append([x for x, h in zip(lines, hashes) if h not in bad] if bad else lines)
-            return [pa.array(left, pa.list_(pa.string()))]
+                out.append([x for x, h in zip(each, hashed) if h not in bad] if bad else each)
+            return [pa.array(out, pa.list_(pa.string()))]
 
         return compute
 
-    return _finish(docs, append_columns(_hashed_lines(docs, limits), [T.StructField("_left", T.ArrayType(T.StringType()))], make), limits)
+    rows = append_columns(_hashed_lines(docs, limits, lines, hashes), [T.StructField(left, T.ArrayType(T.StringType()))], make)
+    return _finish(docs, rows, lines, left, limits)
 
 
 def _clean_by_join(docs: DataFrame, frequent: DataFrame, limits: LineLimits) -> DataFrame:
     """The frequent lines of each document gather at its doc_id, source and text, and filter its lines there."""
-    lines = _hashed_lines(docs, limits)
-    key = F.md5(F.concat_ws("\x1f", F.coalesce(F.col("doc_id").cast("string"), F.lit("\x00")), F.coalesce("source", F.lit("\x00")), F.coalesce("text", F.lit("\x00"))))
-    lines = lines.withColumn("_key", key)
-    each = lines.select("_key", "source", F.explode(F.array_distinct("_hashes")).alias("hash")).where("hash is not null").distinct()
-    frequent = frequent.select(F.col("source").alias("source_"), F.col("hash").alias("hash_"))
-    bad = each.join(frequent, (F.col("hash") == F.col("hash_")) & F.col("source").eqNullSafe(F.col("source_"))).groupBy("_key").agg(F.collect_list("hash").alias("_bad"))
-    joined = lines.join(bad, "_key", "left")
-    pairs = F.filter(F.arrays_zip("_lines", "_hashes"), lambda p: ~F.coalesce(F.array_contains(F.col("_bad"), p["_hashes"]), F.lit(False)))
-    left = F.when(F.col("_bad").isNull(), F.col("_lines")).otherwise(F.transform(pairs, lambda p: p["_lines"]))
-    return _finish(docs, joined.withColumn("_left", left), limits)
+    lines, hashes, left, key, bad = fresh(docs, "_lines", "_hashes", "_left", "_key", "_bad")
+    content = [F.coalesce(F.col(c).cast("string"), F.lit("\x00")) for c in ("doc_id", "source", "text")]
+    rows = _hashed_lines(docs, limits, lines, hashes).withColumn(key, F.md5(F.concat_ws("\x1f", *content)))
+    each = rows.select(F.col(key).alias("k"), "source", F.explode(F.array_distinct(hashes)).alias("hash")).where("hash is not null").distinct()
+    named = frequent.select(F.col("source").alias("source_"), F.col("hash").alias("hash_"))
+    gone = each.join(named, (F.col("hash") == F.col("hash_")) & F.col("source").eqNullSafe(F.col("source_"))).groupBy(F.col("k").alias(key)).agg(F.collect_list("hash").alias(bad))
+    joined = rows.join(gone, key, "left")
+    pairs = F.filter(F.arrays_zip(F.col(lines).alias("line"), F.col(hashes).alias("hash")), lambda p: ~F.coalesce(F.array_contains(F.col(bad), p["hash"]), F.lit(False)))
+    stay = F.when(F.col(bad).isNull(), F.col(lines)).otherwise(F.transform(pairs, lambda p: p["line"]))
+    return _finish(docs, joined.withColumn(left, stay), lines, left, limits)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+import weakref
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -18,9 +19,11 @@ _ROWS = 512
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder the session names in spark.checkpoint.dir; one of our own only where none is set, as in tests."""
+    """The folder the session names in spark.checkpoint.dir; a local one only where none is set and all runs on this machine."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="sketchpress-"))
         named = spark.sparkContext.getCheckpointDir()
     return named.rstrip("/")
@@ -30,7 +33,21 @@ def kept(df: DataFrame) -> DataFrame:
     """The rows written to the shared folder and read again: lineage ends here, and a lost executor costs nothing."""
     path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    table = df.sparkSession.read.schema(df.schema).parquet(path)
+    _PATHS[id(table)] = path
+    weakref.finalize(table, _PATHS.pop, id(table), None)
+    return table
+
+
+_PATHS: dict[int, str] = {}
+
+
+def dropped(*tables: DataFrame) -> None:
+    """Delete tables that kept() wrote and that nothing will read again. Other tables are left alone."""
+    for table in tables:
+        if path := _PATHS.pop(id(table), None):
+            system, inner = hadoop_path(table.sparkSession, path)
+            system.delete(inner, True)
 
 
 def release(spark: SparkSession) -> None:
@@ -66,6 +83,17 @@ def write_shared(spark: SparkSession, name: str, data: bytes) -> str:
     return path.toString()
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """These names, lengthened until no column of df has them, whatever the case."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def without(df: DataFrame, names: list[str]) -> DataFrame:
     """df less the columns of these names, whatever their case."""
     lowered = {n.lower() for n in names}

@@ -33,3 +33,13 @@ def test_edge_rows(spark):
         got = sorted((r.doc_id or 0, (r.kept_text or "")[:3], r.n_lines, r.n_removed, r.keep) for r in out.collect())
         assert got == [(0, "a l", 1, 0, True), (1, "", 0, 0, False), (2, "", 1, 0, False), (3, "", 100_001, 100_000, False), (4, "", 1, 1, False), (4, "", 1, 1, False)]
         assert L.clean(docs.limit(0), max_sent=n).count() == 0
+
+
+def test_columns_of_any_name_stay_as_they_are(spark):
+    names = ["all_chars", "kept_chars", "_lines", "_hashes", "_left", "_left_", "_key", "_bad", "_keep", "hash", "k", "line"]
+    docs = spark.createDataFrame([(i, f"a line that all have\nown {i}", "h", *range(88, 88 + len(names))) for i in range(5)], "doc_id long, text string, source string, " + ", ".join(f"{n} int" for n in names))
+    for n in (0, 10):
+        out = L.clean(docs, L.LineLimits(least_documents=2), n)
+        assert out.columns == [*docs.columns, *L._ADDED]
+        assert [tuple(r)[3 : 3 + len(names)] for r in out.collect()] == [tuple(range(88, 88 + len(names)))] * 5
+        assert {r.kept_text for r in out.collect()} == {f"own {i}" for i in range(5)}
