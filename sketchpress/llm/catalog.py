@@ -75,12 +75,12 @@ def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """As many tokens as the documents have, shared by the roots of the sources' tokens; labels give the weights."""
     docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
     judged = labels.groupBy("doc_id").agg(F.min("quality").alias("quality"))
-    counted = docs.select("doc_id", "source", source_mixing.word_count(F.col("text")).cast("long").alias("_tokens"))
+    counted = docs.select("doc_id", "source", source_mixing.word_count(F.col("text")).cast("long").alias("n_tokens"))
     rows = counted.join(judged, "doc_id", "left")
     weight = F.when(F.col("quality") == 1, 1.0).when(F.col("quality") == 0, 0.25).otherwise(0.5)
-    total = counted.agg(F.sum("_tokens")).first()[0] or 0
-    taken = source_mixing.copies(rows, budget=total, weight=weight)
-    return taken.select("doc_id", "source", F.col("_tokens").alias("n_tokens"), F.col("_copies").alias("copies"))
+    total = counted.agg(F.sum("n_tokens")).first()[0] or 0
+    taken = source_mixing.copies(rows, budget=total, weight=weight, tokens=F.col("n_tokens"))
+    return taken.select("doc_id", "source", "n_tokens", F.col("_copies").alias("copies"))
 
 
 OP6_SQL = """

@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from sketchpress.llm.store import kept
+from sketchpress.llm.store import dropped, fresh, kept, without
 
 #: Keys are in units of 2 ** -KEY_BITS; the documents of a boundary are told apart by SHIFTS of them.
 KEY_BITS = 40
@@ -50,10 +50,14 @@ def source_plan(rows: DataFrame, budget: int | None = None, weight_of: dict[str,
     else:
         given = rows.sparkSession.createDataFrame(sorted(weight_of.items()), "name string, weight long")
         weighted = totals.join(given, totals["source"] == given["name"]).where("weight > 0").drop("name")
-    whole = Window.partitionBy(F.lit(0))
-    weighted = weighted.withColumn("all_weight", F.sum("weight").over(whole).cast(_WIDE))
-    least = F.max(F.expr("(cast(total as decimal(20,0)) * all_weight + weight - 1) div weight")).over(whole)
-    weighted = weighted.withColumn("all_budget", least if budget is None else F.lit(budget).cast("long"))
+    weighted = kept(weighted)
+    sums = weighted.agg(F.sum("weight").cast(_WIDE).alias("all_weight"))
+    weighted = weighted.crossJoin(F.broadcast(sums))  # a single row
+    if budget is None:
+        whole = "(cast(total as decimal(20,0)) * all_weight + weight - 1) div weight"
+        weighted = weighted.crossJoin(F.broadcast(weighted.agg(F.max(F.expr(whole)).alias("all_budget"))))
+    else:
+        weighted = weighted.withColumn("all_budget", F.lit(budget).cast("long"))
     weighted = weighted.withColumn("budget", F.expr("cast(all_budget as decimal(20,0)) * cast(weight as decimal(18,0)) div all_weight").cast("long"))
     return weighted.select("source", "total", "budget", F.expr("budget div total").alias("epochs"), F.expr("budget % total").alias("rest"))
 
@@ -88,33 +92,44 @@ def _with_limits(rows: DataFrame, plan: DataFrame) -> DataFrame:
     return plan.join(last, _same_source(plan, last), "left").drop("source_")
 
 
-def _rows(docs: DataFrame, weight: Column, seed: int) -> DataFrame:
-    """docs with _tokens (counted in text, unless docs has them), _key and _id. weight may use _tokens; null or non-positive weights count as the least."""
+def _drawn(docs: DataFrame, weight: Column | None, tokens: Column | None, seed: int, names: list[str]) -> DataFrame:
+    """docs with columns of these names: words, sampling key and id. Null or non-positive weights count as the least."""
+    n, key, id_ = names
+    counted = docs.withColumn(n, F.coalesce((word_count(F.col("text")) if tokens is None else tokens).cast("long"), F.lit(0)))
+    weight = F.col(n) / (F.col(n) + 50) if weight is None else weight
     safe = F.greatest(F.coalesce(weight.cast("double"), F.lit(0.0)), F.lit(0.01))
-    counted = docs if "_tokens" in docs.columns else docs.withColumn("_tokens", word_count(F.col("text")).cast("long"))
-    return counted.withColumn("_key", sampling_key(F.col("doc_id"), safe, seed)).withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)))
+    return counted.withColumn(key, sampling_key(F.col("doc_id"), safe, seed)).withColumn(id_, F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)))
 
 
-def copies(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0) -> DataFrame:
+def copies(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0, tokens: Column | None = None) -> DataFrame:
     """docs with _tokens and _copies: how often each document is taken, at least once; the others are left out.
 
     A null source is a source of its own. Documents without words are never taken. Rows that share doc_id and key are
     taken together; those whose doc_id is null share one draw. budget, weight_of: see source_plan. weight: a document's
-    quality weight, by default rising with its length towards 1. No documents give no rows.
+    quality weight, by default rising with its length towards 1. tokens: how many each document has, by default its
+    words. Input columns _tokens and _copies are replaced, others stay as they are, whatever their names. No documents
+    give no rows.
     """
-    rows = _rows(docs, F.col("_tokens") / (F.col("_tokens") + 50) if weight is None else weight, seed).where("_tokens > 0")
-    narrow = kept(rows.select("source", F.col("_id").alias("id"), F.col("_key").alias("key"), F.col("_tokens").alias("tokens")))
+    names = fresh(docs, "n", "key", "id", "plan", "of")
+    n, key, id_, planned, of = names
+    rows = _drawn(docs, weight, tokens, seed, names[:3]).where(F.col(n) > 0)
+    narrow = kept(rows.select("source", F.col(id_).alias("id"), F.col(key).alias("key"), F.col(n).alias("tokens")))
     plan = kept(_with_limits(narrow, kept(source_plan(narrow, budget, weight_of))))
-    bound = _named(plan, "epochs", "digit", "last")
-    joined = rows.join(bound, _same_source(rows, bound))
-    digit = F.shiftright("_key", SHIFTS[-1])
-    extra = (digit < F.col("digit")) | ((digit == F.col("digit")) & F.coalesce(F.struct(F.col("_key").alias("key"), F.col("_id").alias("id")) <= F.col("last"), F.lit(False)))
-    counted = joined.withColumn("_copies", F.col("epochs") + extra.cast("long")).where("_copies > 0")
-    return counted.select(*[counted[f"`{c}`"] for c in docs.columns if c != "_tokens"], "_tokens", "_copies")
-
-
-def mix(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0) -> DataFrame:
-    """docs with every taken document as many times as copies() says."""
-    taken = copies(docs, budget, weight_of, weight, seed)
-    repeated = taken.withColumn("_copies", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_copies"))))
-    return repeated.select(*[repeated[f"`{c}`"] for c in docs.columns])
+    dropped(narrow)
+    bound = plan.select(F.col("source").alias(of), F.struct("epochs", "digit", "last").alias(planned))
+    joined = rows.join(bound, rows["source"].eqNullSafe(bound[of]))
+    digit, at = F.shiftright(key, SHIFTS[-1]), F.struct(F.col(key).alias("key"), F.col(id_).alias("id"))
+    ends, last = F.col(f"{planned}.digit"), F.col(f"{planned}.last")
+    extra = (digit < ends) | ((digit == ends) & F.coalesce(at <= last, F.lit(False)))
+    found = F.col(f"{planned}.epochs") + F.coalesce(extra, F.lit(False)).cast("long")
+    others = without(docs, ["_tokens", "_copies"]).columns
+    return joined.select(*[rows[f"`{c}`"] for c in others], F.col(n).alias("_tokens"), found.alias("_copies")).where("_copies > 0")
+
+
+def mix(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0, tokens: Column | None = None) -> DataFrame:
+    """docs with every taken document as many times as copies() says, in the columns of docs."""
+    (whole,) = fresh(docs, "row")
+    lasting = docs.withColumn(whole, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
+    taken = copies(lasting, budget, weight_of, weight, seed, tokens)
+    repeated = taken.select(whole, F.explode(F.sequence(F.lit(1).cast("long"), F.col("_copies"))))
+    return repeated.select(*[F.col(f"{whole}.`{c}`") for c in docs.columns])

@@ -15,7 +15,7 @@ def test_sql(same_as_sql, small):
 def test_budgets_and_order(spark):
     docs = spark.createDataFrame([(i, "w " * (1 + i % 7), "big" if i % 10 else "small", "x", i) for i in range(2000)], SCHEMA)
     weights = {"big": 1, "small": 3, "absent": 5}
-    rows = S._rows(docs, F.lit(0.5), 3).collect()
+    rows = S._drawn(docs, F.lit(0.5), None, 3, ["_tokens", "_key", "_id"]).collect()
     taken = {r.doc_id: r._copies for r in S.copies(docs, 9000, weights, F.lit(0.5), 3).collect()}
     for name, budget in (("big", 2250), ("small", 6750)):
         own = sorted((r._key, r.doc_id, r._tokens) for r in rows if r.source == name)
@@ -55,3 +55,17 @@ def test_edge_rows(spark):
     assert S.mix(docs.limit(0)).count() == 0 and S.mix(docs, 0).count() == 0
     assert {(r.doc_id, r._copies) for r in S.copies(docs, 1, {"b": 1}, F.lit(None)).collect()} == set()
     assert [(r.doc_id, r._copies) for r in S.copies(docs, 5, {"b": 1}, F.lit(-1.0)).collect()] == [(4, 2), (4, 2)]
+
+
+def test_columns_of_any_name_stay_as_they_are(spark):
+    names = ["epochs", "digit", "last", "source_", "_tokens", "_copies", "key", "id", "n", "plan", "of", "row"]
+    schema = "doc_id long, text string, source string, " + ", ".join(f"{n} int" for n in names)
+    docs = spark.createDataFrame([(i, "w " * (1 + i % 5), "big" if i % 3 else "small", *range(88, 88 + len(names))) for i in range(60)], schema)
+    plain = docs.select("doc_id", "text", "source")
+    mixed = S.mix(docs)
+    assert mixed.columns == docs.columns
+    assert {tuple(r)[3:] for r in mixed.collect()} == {tuple(range(88, 88 + len(names)))}
+    assert Counter(r.doc_id for r in mixed.collect()) == Counter(r.doc_id for r in S.mix(plain).collect())
+    copied = S.copies(docs, 100)
+    assert copied.columns == [c for c in docs.columns if c not in ("_tokens", "_copies")] + ["_tokens", "_copies"]
+    assert {(r.doc_id, r._tokens, r._copies) for r in copied.collect()} == {(r.doc_id, r._tokens, r._copies) for r in S.copies(plain, 100).collect()}
