@@ -1,12 +1,13 @@
 """Suffix-array dedup: all places where WINDOW words in a row occur more than once.
 
-The suffixes of all texts are ordered only through their first WINDOW words, by most-significant-digit passes that
-drop a suffix as soon as nothing else has its digits; what is left equal after the last pass is a repeated window.
+The suffixes of all texts are ordered only through their first WINDOW words, most significant digit first, and a suffix
+is dropped as soon as nothing else has its digits; those left equal after the last digit are the repeated windows.
 
 The first digit is DIGIT words long, and need not be read at every suffix: a window holds WINDOW - DIGIT + 1 runs of
-DIGIT words, and the one with the least hash stands at the same place in every copy of the window. Ordering these runs
-alone (about one word in 18) finds each window that can repeat. The second pass orders, by all their words, the
-windows whose run survived the first.
+DIGIT words, and the one with the least hash stands at the same place in every copy of the window. Suffixes are thus
+sent to the bucket of their least run, one row for all neighbours that share it (about one word in 18). A bucket then
+orders its suffixes by the second digit, which is all their words; buckets that hold more than HELD rows, those of text
+that stands everywhere, are ordered by it across tasks instead.
 """
 
 from __future__ import annotations
@@ -15,16 +16,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sketchpress.llm.store import append_columns
+from sketchpress.llm.store import append_columns, fresh, kept, sorted_runs
 from sketchpress.llm.text_batches import batch_words, mix64, word_spans
 
 WINDOW = 50
 DIGIT = 16
+#: Suffixes of a bucket that a task holds at once; buckets of more are ordered by further digits across tasks.
+HELD = 1 << 18
 _SPANS = "array<struct<start_word:int,end_word:int,kept:boolean>>"
+_STRETCH = "doc_id long, version long, start int, last int, first boolean"
 
 
 def _join(a: np.ndarray, b: np.ndarray, salt: int) -> np.ndarray:
@@ -81,50 +85,101 @@ def _pieces(batch: pa.RecordBatch, window: int):
             yield first, bounds, doc, start, levels, digits, _carriers(digits, start, window)
 
 
-def _first_pass(window: int):
+def _changes(*columns: np.ndarray) -> np.ndarray:
+    """Where any of the columns differs from the row before; the first row counts."""
+    n = len(columns[0])
+    new = np.ones(n, dtype=bool)
+    if n:
+        new[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
+    return np.flatnonzero(new)
+
+
+def _first_digit_rows(window: int):
+    """The first digit of each bucket that a text has suffixes in, a row for each time."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = batch.column("doc_id").to_numpy()
-            for first, bounds, doc, _, _, digits, carrier in _pieces(batch, window):
-                new = np.flatnonzero(np.r_[True, (carrier[1:] != carrier[:-1]) | (doc[1:] != doc[:-1])])
-                place = carrier[new]
-                columns = [digits[place].view(np.int64), ids[first + doc[new]], (place - bounds[doc[new]]).astype(np.int32)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["digit", "doc_id", "place"])
+            for _, _, doc, _, _, digits, carrier in _pieces(batch, window):
+                yield pa.RecordBatch.from_arrays([pa.array(digits[carrier[_changes(carrier, doc)]].view(np.int64))], names=["digit"])
 
     return run
 
 
-def _second_pass(window: int):
+def _bucket_rows(window: int):
+    """(digit, doc_id, version, place, before, windows): the suffixes of a text that share a least run, which is at word
+    place; the first of them begins `before` words earlier, and windows are their second digits."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, alive = batch.column("doc_id").to_numpy(), batch.column("places")
-            for first, bounds, doc, start, levels, _, carrier in _pieces(batch, window):
-                keep = np.zeros(int(bounds[-1]) + 1, dtype=bool)
-                for j in range(len(bounds) - 1):
-                    keep[np.asarray(alive[first + j].values) + bounds[j]] = True
-                some = keep[carrier]
-                doc, start = doc[some], start[some]
-                if len(start):
-                    columns = [_run_hash(levels, window, start, 7).view(np.int64), (_run_hash(levels, window, start, 11) >> np.uint64(32)).astype(np.uint32).view(np.int32), ids[first + doc], (start - bounds[doc]).astype(np.int32)]
-                    yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["digit", "digit_2", "doc_id", "place"])
+            ids, version = batch.column("doc_id").to_numpy(), batch.column("version").to_numpy()
+            for first, bounds, doc, start, levels, digits, carrier in _pieces(batch, window):
+                new = _changes(carrier, doc)
+                place, owner = carrier[new], first + doc[new]
+                windows = pa.ListArray.from_arrays(pa.array(np.r_[new, len(start)].astype(np.int32)), pa.array(_run_hash(levels, window, start, 7).view(np.int64)))
+                columns = [digits[place].view(np.int64), ids[owner], version[owner], (place - bounds[doc[new]]).astype(np.int32), (place - start[new]).astype(np.int32)]
+                yield pa.RecordBatch.from_arrays([*map(pa.array, columns), windows], names=_BUCKET_COLUMNS)
 
     return run
 
 
-def _survivors(rows: DataFrame, digits: list[str]) -> DataFrame:
-    """Rows whose digits occur at another place too, and whether theirs is the first place."""
-    group, at = Window.partitionBy(*digits), F.struct("doc_id", "place")
-    marked = rows.withColumn("least", F.min(at).over(group)).withColumn("most", F.max(at).over(group))
-    return marked.where("least <> most").select("doc_id", "place", (at == F.col("least")).alias("first"))
-
-
-def _merge(places: np.ndarray, first: np.ndarray, window: int) -> list[dict]:
+_BUCKET_COLUMNS = ["digit", "doc_id", "version", "place", "before", "windows"]
+_BUCKET = "digit long, doc_id long, version long, place int, before int, windows array<long>"
+
+
+def _in_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Stretches of repeated windows from rows in the order of bucket, document and place."""
+    for rows in sorted_runs(batches, _BUCKET_COLUMNS):
+        digit, ids, version, place, before = (rows.column(c).to_numpy() for c in _BUCKET_COLUMNS[:5])
+        single = np.zeros(len(digit), dtype=bool)
+        single[_changes(digit, ids, version, place)] = True  # rows that are repeated count once
+        at = np.flatnonzero(single)
+        begins = _changes(digit[at])
+        at = at[np.repeat(np.diff(np.r_[begins, len(at)]) > 1, np.diff(np.r_[begins, len(at)]))] if len(at) else at
+        if not len(at):
+            continue
+        lists = rows.column("windows").take(pa.array(at))
+        windows, n = np.asarray(lists.values)[lists.offsets[0].as_py() : lists.offsets[-1].as_py()], np.diff(np.asarray(lists.offsets))
+        row = np.repeat(at, n)
+        start = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n) + (place - before)[row]
+        order = np.argsort(windows, kind="stable")  # equal windows stay in the order of document and place
+        begins = _changes(windows[order], digit[row[order]])
+        size = np.diff(np.r_[begins, len(order)])
+        first = np.zeros(len(order), dtype=bool)
+        first[order[begins]] = True
+        again = np.zeros(len(order), dtype=bool)
+        again[order[np.repeat(size > 1, size)]] = True
+        yield from _stretches(ids[row[again]], version[row[again]], start[again], first[again])
+
+
+def _stretches(ids: np.ndarray, version: np.ndarray, start: np.ndarray, first: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Windows one after another in a document as one row each."""
+    if not len(ids):
+        return
+    new = _changes(ids, version, start - np.arange(len(start)), first)
+    last = start[np.r_[new[1:], len(start)] - 1]
+    columns = [ids[new], version[new], start[new].astype(np.int32), last.astype(np.int32), first[new]]
+    yield pa.RecordBatch.from_arrays([*map(pa.array, columns)], names=["doc_id", "version", "start", "last", "first"])
+
+
+def _across_tasks(rows: DataFrame) -> DataFrame:
+    """The same of buckets of any size: windows are grouped with partial sums, and those that repeat joined back."""
+    each = rows.select("digit", "doc_id", "version", (F.col("place") - F.col("before")).alias("begin"), F.posexplode("windows").alias("o", "window"))
+    each = kept(each.select("digit", "window", F.struct("doc_id", "version", (F.col("begin") + F.col("o")).alias("start")).alias("at")))
+    again = each.groupBy("digit", "window").agg(F.min("at").alias("least"), F.max("at").alias("most")).where("least <> most")
+    found = each.join(again, ["digit", "window"]).select("at.*", (F.col("at") == F.col("least")).alias("first"))
+    return found.select("doc_id", "version", F.col("start").cast("int"), F.col("start").cast("int").alias("last"), "first").distinct()
+
+
+def _merge(start: np.ndarray, last: np.ndarray, first: np.ndarray, window: int) -> list[dict]:
+    """Stretches of words from stretches of windows; those that touch or overlap make one."""
     spans = []
-    for kept in (False, True):
-        at = np.unique(places[first == kept])
-        if len(at):
-            cut = np.flatnonzero(np.diff(at) > window)
-            spans += [{"start_word": int(a), "end_word": int(b) + window, "kept": kept} for a, b in zip(at[np.r_[0, cut + 1]], at[np.r_[cut, len(at) - 1]])]
+    for kept_ in (False, True):
+        some = first == kept_
+        if some.any():
+            order = np.argsort(start[some], kind="stable")
+            a, b = start[some][order], np.maximum.accumulate(last[some][order])
+            cut = np.flatnonzero(a[1:] > b[:-1] + window)
+            spans += [{"start_word": int(x), "end_word": int(y) + window, "kept": kept_} for x, y in zip(a[np.r_[0, cut + 1]], b[np.r_[cut, len(b) - 1]])]
     return sorted(spans, key=lambda s: (s["start_word"], s["kept"]))
 
 
@@ -133,57 +188,74 @@ def _spans(window: int):
         kind = pa.list_(pa.struct([("start_word", pa.int32()), ("end_word", pa.int32()), ("kept", pa.bool_())]))
         for batch in batches:
             spans = []
-            for places, first in zip(batch.column("places"), batch.column("firsts")):
-                spans.append(_merge(np.asarray(places.values), np.asarray(first.values.to_numpy(zero_copy_only=False)), window))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(spans, kind)], names=["doc_id", "spans"])
+            for start, last, first in zip(*(batch.column(c) for c in ("starts", "lasts", "firsts"))):
+                spans.append(_merge(np.asarray(start.values), np.asarray(last.values), np.asarray(first.values.to_numpy(zero_copy_only=False)), window))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("version"), pa.array(spans, kind)], names=["doc_id", "version", "spans"])
 
     return run
 
 
-def document_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(doc_id, spans): for each document with repeated windows, the stretches of words that these cover.
+def _version() -> Column:
+    return F.xxhash64("text")
+
+
+def document_spans(docs: DataFrame, window: int = WINDOW, held: int = HELD) -> DataFrame:
+    """(doc_id, version, spans): for each text with repeated windows, the stretches of words that these cover.
 
-    Stretches with kept = true are covered by windows that occur here first (by doc_id, then place), the others by
-    windows that occur earlier; windows that touch or overlap make one stretch. Words are counted from 0, the end is
-    exclusive. Repeats within one document count. Rows that share a doc_id are one document: the same window at the
-    same place of both is one occurrence. Null doc_ids and null or shorter texts have no windows.
+    version is a hash of the text. Stretches with kept = true are covered by windows that occur here first (by doc_id,
+    version, then place), the others by windows that occur earlier; windows that touch or overlap make one stretch.
+    Words are counted from 0, the end is exclusive. Repeats within one text count. Rows that share doc_id and text are
+    one document; rows that share a doc_id alone are texts of their own. Null doc_ids and null or shorter texts have no
+    windows, no documents give no rows, other columns play no part.
     """
     if window < DIGIT:
         raise ValueError(f"a window has at least {DIGIT} words")
-    texts = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), "text")
-    runs = texts.mapInArrow(_first_pass(window), "digit long, doc_id long, place int")
-    alive = _survivors(runs, ["digit"]).groupBy("doc_id").agg(F.collect_set("place").alias("places"))
-    windows = texts.join(alive, "doc_id").mapInArrow(_second_pass(window), "digit long, digit_2 int, doc_id long, place int")
-    found = _survivors(windows, ["digit", "digit_2"]).groupBy("doc_id")
-    lists = found.agg(F.collect_list("place").alias("places"), F.collect_list("first").alias("firsts"))
-    return lists.mapInArrow(_spans(window), f"doc_id long, spans {_SPANS}")
-
-
-def repeated_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+    texts = docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long"), _version().alias("version"), "text")
+    counts = texts.select("text").mapInArrow(_first_digit_rows(window), "digit long").groupBy("digit").count()
+    large = kept(counts.where(F.col("count") > held).select("digit"))  # one in held rows at most
+    rows = texts.mapInArrow(_bucket_rows(window), _BUCKET)
+    if large.isEmpty():
+        small, across = rows, None
+    else:
+        small, across = rows.join(F.broadcast(large), "digit", "left_anti"), _across_tasks(rows.join(F.broadcast(large), "digit", "left_semi"))
+    ordered = small.repartition("digit").sortWithinPartitions("digit", "doc_id", "version", "place")
+    found = ordered.mapInArrow(_in_buckets, _STRETCH)
+    if across is not None:
+        found = found.union(across)
+    lists = found.groupBy("doc_id", "version").agg(*[F.collect_list(c).alias(f"{c}s") for c in ("start", "last", "first")])
+    return lists.mapInArrow(_spans(window), f"doc_id long, version long, spans {_SPANS}")
+
+
+def repeated_spans(docs: DataFrame, window: int = WINDOW, held: int = HELD) -> DataFrame:
     """document_spans with a row for each stretch: (doc_id, start_word, end_word, kept)."""
-    return document_spans(docs, window).select("doc_id", F.inline("spans"))
+    return document_spans(docs, window, held).select("doc_id", F.inline("spans"))
 
 
-def cut_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def cut_repeats(docs: DataFrame, window: int = WINDOW, held: int = HELD) -> DataFrame:
     """docs with each repeated window left at its first occurrence only; texts without a word left are dropped.
 
     What goes is cut from the first byte of its first word to the next word that stays. n_chars, where docs has it,
-    follows the text. Rows with null doc_id, and texts without repeats, stay as they are, wordless ones too.
+    follows the text. Rows with null doc_id, and texts without repeats, stay as they are, wordless ones too; so do all
+    other columns, whatever their names.
     """
-    spans = document_spans(docs, window).withColumn("spans", F.filter("spans", lambda s: ~s["kept"])).where("size(spans) > 0")
-    spans = spans.select(F.col("doc_id").alias("_span_doc"), F.col("spans").alias("_spans"))
-    joined = docs.join(spans, docs["doc_id"] == spans["_span_doc"], "left").drop("_span_doc").withColumnRenamed("text", "_text")
+    doc, version, spans = fresh(docs, "span_doc", "span_version", "spans")
+    (left,) = fresh(docs.withColumn(spans, F.lit(0)), "left_text")
+    found = document_spans(docs, window, held).withColumn("spans", F.filter("spans", lambda s: ~s["kept"])).where("size(spans) > 0")
+    found = found.select(F.col("doc_id").alias(doc), F.col("version").alias(version), F.col("spans").alias(spans))
+    joined = docs.join(found, (docs["doc_id"].cast("long") == found[doc]) & (F.xxhash64(docs["text"]) == found[version]), "left").drop(doc, version)
 
     def make():
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
-            pairs = zip(batch.column("_text").to_pylist(), batch.column("_spans").to_pylist())
+            pairs = zip(batch.column("text").to_pylist(), batch.column(spans).to_pylist())
             return [pa.array([_cut(t, s) if s else t for t, s in pairs], pa.string())]
 
         return compute
 
-    out = append_columns(joined, [T.StructField("text", T.StringType())], make).where("_spans is null or text is not null")
-    length = F.when(F.col("_spans").isNull(), F.col("n_chars")).otherwise(F.length("text")) if "n_chars" in docs.columns else None
-    return out.select(*[length.cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in docs.columns])
+    out = append_columns(joined, [T.StructField(left, T.StringType())], make).where(F.col(spans).isNull() | F.col(left).isNotNull())
+    changed = {"text": F.col(left)}
+    if "n_chars" in docs.columns:
+        changed["n_chars"] = F.when(F.col(spans).isNull(), F.col("n_chars")).otherwise(F.length(left)).cast(docs.schema["n_chars"].dataType)
+    return out.select(*[changed.get(c, F.col(f"`{c}`")).alias(c) for c in docs.columns])
 
 
 def _cut(text: str, spans: list[dict]) -> str | None:

@@ -8,6 +8,7 @@ import uuid
 import weakref
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
@@ -117,3 +118,21 @@ def append_columns(df: DataFrame, fields: list[T.StructField], make: Callable[[]
                 yield pa.RecordBatch.from_arrays([*batch.columns, *compute(batch)], names=names)
 
     return base.mapInArrow(run, schema)
+
+
+def sorted_runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[pa.RecordBatch]:
+    """Sorted batches cut anew, so that rows of one value of the first column stay together."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        key = batch.column(names[0]).to_numpy()
+        if key[0] == key[-1] and held and held[-1].column(names[0])[0].as_py() == key[0]:
+            held.append(batch)
+            continue
+        cut = int(np.searchsorted(key, key[-1]))  # the last run may go on in the next batch
+        if held or cut:
+            yield pa.concat_batches([*held, batch.slice(0, cut)])
+        held = [batch.slice(cut)]
+    if held:
+        yield pa.concat_batches(held)

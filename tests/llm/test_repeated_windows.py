@@ -39,7 +39,9 @@ def test_same_as_brute_force_on_made_texts(spark, window):
         rng.shuffle(parts)
         rows.append((i, "\n".join(parts)))
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
-    assert words_of(R.repeated_spans(docs, window)) == brute_force(rows, window)
+    want = brute_force(rows, window)
+    for held in (R.HELD, 3, 0):  # all buckets in tasks, small ones, none
+        assert words_of(R.repeated_spans(docs, window, held)) == want
 
 
 def test_same_as_brute_force_on_documents(spark, tiny):
@@ -65,3 +67,25 @@ def test_cut_and_edge_rows(spark):
     assert R.cut_repeats(docs.limit(0)).count() == 0 and R.repeated_spans(docs.limit(0)).count() == 0
     again = R.cut_repeats(out)
     assert again.count() == out.count()
+
+
+def test_texts_that_share_an_id(spark):
+    passage = " ".join(f"word{i}" for i in range(60))
+    rows = [(1, f"a b c {passage} one", 5), (1, f"{passage} two", 6), (2, "short", 7), (1, "x", 8), (1, f"a b c {passage} one", 5), (3, f"{passage}", 9)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, _text int").repartition(3)
+    for held in (R.HELD, 0):
+        found = sorted(tuple(r)[:1] + tuple(r)[2:] for r in R.document_spans(docs, held=held).selectExpr("doc_id", "version", "inline(spans)").select("doc_id", "version", "start_word", "end_word", "kept").collect())
+        assert len(found) == 3 and sum(k for *_, k in found) == 1 and found[-1] == (3, 0, 60, False)
+        out = R.cut_repeats(docs, held=held)
+        assert out.columns == docs.columns
+        left = sorted((r.doc_id, r.text, r._text) for r in out.collect())
+        assert sum(passage in t for _, t, _ in left) in (1, 2)  # the first version may be the repeated row
+        assert {(2, "short", 7), (1, "x", 8)} <= set(left) and not [x for x in left if x[0] == 3]
+
+
+def test_columns_of_any_name_stay_as_they_are(spark):
+    names = ["_text", "spans", "span_doc", "version", "start", "left_text", "place"]
+    passage = " ".join(f"word{i}" for i in range(60))
+    docs = spark.createDataFrame([(i, f"{passage} {i}", *range(7)) for i in range(4)], "doc_id long, text string, " + ", ".join(f"{n} int" for n in names))
+    out = R.cut_repeats(docs).orderBy("doc_id").collect()
+    assert [tuple(r) for r in out] == [(0, f"{passage} 0", *range(7)), *((i, str(i), *range(7)) for i in (1, 2, 3))]
