@@ -66,9 +66,9 @@ def op4_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-def op5_lexicon_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+def op5_lexicon_bpe(spark: SparkSession, sf_dir: str, vocabulary: str = lexicon_bpe.VOCABULARY) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    return lexicon_bpe.encode(docs, lexicon_bpe.build_lexicon(docs)).drop("text")
+    return lexicon_bpe.encode(docs, lexicon_bpe.build_lexicon(docs, vocabulary), vocabulary).drop("text")
 
 
 def op6_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

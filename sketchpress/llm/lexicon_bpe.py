@@ -11,10 +11,11 @@ import base64
 import hashlib
 import heapq
 import mmap
+import re
 import struct
 from array import array
 from collections import Counter
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,11 +25,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from sketchpress.llm.store import append_columns, kept, write_shared
+from sketchpress.llm.store import append_columns, dropped, kept, write_shared
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: Of alternatives that never begin alike, the most common come first.
 PATTERN = r" ?\p{L}+| ?\p{N}+|'(?:[sdmt]|ll|ve|re)| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+#: The same for texts whose letters are all Latin and whose digits are ASCII, for the faster engine.
+_LATIN = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f"
+_LATIN_PATTERN = rf" ?[{_LATIN}]+| ?[0-9]+|'(?:[sdmt]|ll|ve|re)| ?[^\s{_LATIN}0-9]+|\s+(?!\S)|\s+"
 LEXICON_WORDS = 1 << 16
 _HELD_WORDS = 1 << 18
 _PIECE = 1 << 20
@@ -173,9 +177,9 @@ class Encoder(dict):
 
     def __init__(self, merges: Merges, lexicon: Lexicon | None = None) -> None:
         super().__init__()
-        self.merges, self.lexicon, self._split = merges, lexicon, regex.compile(PATTERN).findall
+        self.merges, self.lexicon, self._split = merges, lexicon, splitter()
         self.tokens = token_list(merges.ranks)
-        self.exact = True
+        self.inexact: set[str] = set()
 
     def __missing__(self, word: str) -> bytes:
         data = word.encode("utf-8", "surrogatepass")
@@ -183,20 +187,27 @@ class Encoder(dict):
         if ids is None:
             ids = array("i", self.merges.merge(data)).tobytes()
         if decode(memoryview(ids).cast("i"), self.tokens) != data:
-            self.exact = False
+            self.inexact.add(word)
         if len(self) >= _HELD_WORDS:
             self.clear()
         self[word] = ids
         return ids
 
     def encode(self, text: str) -> tuple[np.ndarray, bool]:
-        """The ids, and whether they decode to the text: every word has so far, and the words make up the text."""
+        """The ids, and whether they decode to the text: each of its words does, and the words make up the text."""
         parts, exact = [], True
         for piece in text_pieces(text):
             words = self._split(piece)
             parts.append(b"".join(map(self.__getitem__, words)))
-            exact = exact and "".join(words) == piece
-        return np.frombuffer(b"".join(parts), dtype="<i4"), exact and self.exact
+            exact = exact and "".join(words) == piece and (not self.inexact or self.inexact.isdisjoint(words))
+        return np.frombuffer(b"".join(parts), dtype="<i4"), exact
+
+
+def splitter() -> Callable[[str], list[str]]:
+    """The words of a text by PATTERN."""
+    every, latin = regex.compile(PATTERN).findall, re.compile(_LATIN_PATTERN).findall
+    beyond = re.compile(f"[^\x00-\x1b\x20-\x7f{_LATIN}]").search  # the engines differ on whether \x1c to \x1f are blanks
+    return lambda text: every(text) if beyond(text) else latin(text)
 
 
 def token_list(ranks: dict[bytes, int]) -> list[bytes]:
@@ -224,10 +235,10 @@ def decode(ids: Iterable[int], tokens: list[bytes]) -> bytes:
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
-    """(word, n) over all texts, as the pattern splits them."""
+    """(word, n) over all texts, as the pattern splits them. Null and empty texts have no words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        split, counts = regex.compile(PATTERN).findall, Counter()
+        split, counts = splitter(), Counter()
 
         def flush() -> pa.RecordBatch:
             words = [w.encode("utf-8", "surrogatepass") for w in counts]
@@ -248,7 +259,9 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
 
 def frequent_words(docs: DataFrame, words: int) -> list[bytes]:
-    """The most frequent words of all texts, at most so many: all that occur more often than some number of times."""
+    """The most frequent words of all texts, at most so many: all that occur more often than some number of times.
+
+    Words of one count are all taken or all left out, so ties and the order of rows change nothing."""
     counts = kept(word_counts(docs))
     often = counts.groupBy("n").count().orderBy(F.desc("n")).limit(words + 1).collect()
     total, least = 0, 0
@@ -257,11 +270,17 @@ def frequent_words(docs: DataFrame, words: int) -> list[bytes]:
         if total > words:
             least = row.n
             break
-    return [bytes(r.word) for r in counts.where(F.col("n") > least).select("word").collect()]
+    found = [bytes(r.word) for r in counts.where(F.col("n") > least).select("word").collect()]
+    dropped(counts)
+    return found
 
 
 def build_lexicon(docs: DataFrame, vocabulary: str = VOCABULARY, words: int = LEXICON_WORDS) -> str:
-    """Compile the most frequent words of all texts into a file in the shared folder; gives its path."""
+    """Compile the most frequent words of all texts into a file in the shared folder; gives its path.
+
+    Null and empty texts add nothing, repeated rows count as often as they stand there, texts of any length count
+    whole; no documents give a lexicon without words. Other columns of docs play no part.
+    """
     merges = Merges(read_ranks(vocabulary))
     data = compile_lexicon({word: merges.merge(word) for word in frequent_words(docs, words)})
     return write_shared(docs.sparkSession, f"lexicon-{hashlib.sha256(data).hexdigest()[:32]}", data)
@@ -280,6 +299,7 @@ def encode(docs: DataFrame, lexicon: str, vocabulary: str = VOCABULARY) -> DataF
     def make():
         with open(SparkFiles.get(name), "rb") as file:
             encoder = Encoder(merges.value, Lexicon(mmap.mmap(file.fileno(), 0, access=mmap.ACCESS_READ)))
+
         def compute(batch: pa.RecordBatch) -> list[pa.Array]:
             texts = batch.column("text").to_pylist()
             ids, right = zip(*((None, True) if t is None else encoder.encode(t) for t in texts))

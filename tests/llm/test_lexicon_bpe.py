@@ -2,6 +2,7 @@ import random
 
 import numpy as np
 import pytest
+import regex
 import tiktoken
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -51,6 +52,17 @@ def test_documents(spark, tiny, size):
         assert r.decodes and r.n_tokens == len(r.ids) and r.ids == REFERENCE.encode_ordinary(r.text)
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.text(alphabet=st.sampled_from("aZ\u00e9\u00df\u024f\u00d7\u00b2\u2167\u0661\u4e2d\u0301 \n\t\u00a0\u2003\x1c_'sd09-!\U0001f600"), max_size=30))
+def test_both_patterns_split_alike(text):
+    assert L.splitter()(text) == regex.findall(L.PATTERN, text)
+
+
+def test_a_word_without_tokens_marks_its_own_texts_only():
+    encoder = L.Encoder(L.Merges({bytes([b]): b for b in range(256) if b != ord("q")}))
+    assert [encoder.encode(t)[1] for t in ("plain", "a qq b", "plain again", "qq", "")] == [True, False, True, False, True]
+
+
 def test_edge_rows(spark):
     rows = [(1, None, "x"), (2, "", "x"), (3, "<|endoftext|> \U0001f600\n\n", "x"), (3, "<|endoftext|> \U0001f600\n\n", "x"), (None, " \t ", None), (4, "long words " * 200_000, "x")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, IDS string")
