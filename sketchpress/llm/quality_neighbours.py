@@ -19,13 +19,14 @@ from sketchpress.llm.text_batches import batch_words, word_spans
 
 #: Bound on the labelled rows that a model is fitted on: the voters with the lowest hash of their doc_id.
 MAX_VOTERS = 4096
+#: Bound on the vocabulary of the fit: the terms that most voters have. Texts are scored by these terms alone.
 MAX_TERMS = 8192
 DIMENSIONS = 64
 NEIGHBOURS = 25
 BLOCK = 256
 #: A word's share of toxic voters counts so many voters of the average share besides its own, so that rare words stay low.
 TOXIC_PRIOR = 5
-#: A toxic_score from here on says that a text is toxic. It isn't part of keep, which follows quality.
+#: A toxic_score from here on says that a text is toxic; such texts aren't kept.
 TOXIC_THRESHOLD = 0.5
 DIGITS = 5
 #: Two terms of a document's shape: tokens that repeat the one before, and unusual punctuation, each per hundred
@@ -122,14 +123,17 @@ def fit(docs: DataFrame, labels: DataFrame, max_voters: int = MAX_VOTERS, dimens
     """Fit on at most max_voters labelled documents.
 
     Labels of one doc_id given several times count once (lowest quality, highest toxic); rows without doc_id or
-    quality don't count, and a missing toxic counts as 0. Several rows of one doc_id in docs are several voters.
+    quality don't count, and a missing toxic counts as 0. Several rows of one doc_id in docs are several voters; null
+    and wordless texts are voters without a direction. Without labelled documents the model has no voters. Labels of
+    any whole-number type will do; other columns play no part.
     """
     chosen = (
         labels.where("doc_id is not null and quality is not null").groupBy("doc_id")
-        .agg(F.min("quality").alias("quality"), F.max(F.coalesce("toxic", F.lit(0))).alias("toxic"))
+        .agg(F.min("quality").cast("int").alias("quality"), F.max(F.coalesce("toxic", F.lit(0))).cast("int").alias("toxic"))
         .orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_voters)
     )
-    voters = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
+    chosen = chosen.withColumn("doc_id", F.col("doc_id").cast("long"))
+    voters = docs.select(F.col("doc_id").cast("long"), "text").join(F.broadcast(chosen), "doc_id")
 
     def words(batches):
         for batch in batches:
@@ -172,13 +176,14 @@ def _decompose(terms: list[np.ndarray], counts: list[np.ndarray], quality: np.nd
     return LatentVoters(vocabulary, idf, axes, _unit(dense @ axes), quality, toxic, share)
 
 
-def classify(docs: DataFrame, model: LatentVoters, threshold: float = 0.5) -> DataFrame:
+def classify(docs: DataFrame, model: LatentVoters, threshold: float = 0.5, toxic_threshold: float = TOXIC_THRESHOLD) -> DataFrame:
     """docs with quality_score, toxic_score and keep; input columns of these names are replaced.
 
-    toxic_score is the greatest smoothed share of toxic voters among those that have one of the text's words; from
-    TOXIC_THRESHOLD on the text counts as toxic. keep is false where quality_score is below the threshold, and for null or wordless texts, whose scores are null.
-    A text none of whose words is known, or a model without voters, gives null scores and keep = true. Repeated rows
-    are scored alike; a text of any length is scored whole.
+    toxic_score is the greatest smoothed share of toxic voters among those that have one of the text's words. keep is
+    false where quality_score is below the threshold, where toxic_score reaches toxic_threshold, and for null or
+    wordless texts, whose scores are null. A text none of whose words is known, or a model without voters, gives null
+    scores and keep = true. Repeated rows are scored alike; a text of any length is scored whole; no documents give no
+    rows. Other columns stay as they are.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -191,7 +196,7 @@ def classify(docs: DataFrame, model: LatentVoters, threshold: float = 0.5) -> Da
                 q, t = voters.vote(voters.project(group))[0], voters.toxicity(group)
                 quality.append(q), toxic.append(t), wordless.append([not len(x) for x in group])
             q, t = np.round(np.concatenate(quality), DIGITS), np.round(np.concatenate(toxic), DIGITS)
-            keep = ~np.concatenate(wordless) & ~(q < threshold)
+            keep = ~np.concatenate(wordless) & ~(q < threshold) & ~(t >= toxic_threshold)
             return [pa.array(q, mask=np.isnan(q)), pa.array(t, mask=np.isnan(t)), pa.array(keep)]
 
         return compute

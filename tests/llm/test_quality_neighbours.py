@@ -10,7 +10,7 @@ def test_held_out_accuracy(spark, small):
     docs, labels = spark.read.parquet(f"{small}/documents.parquet"), spark.read.parquet(f"{small}/labels.parquet")
     half = labels.where("doc_id % 2 = 0")
     out = Q.classify(docs.select("doc_id", "text"), Q.fit(docs, half)).join(labels.where("doc_id % 2 = 1"), "doc_id").toPandas()
-    bad, good = out[out.quality == 0], out[out.quality == 1]
+    bad, good = out[out.quality == 0], out[(out.quality == 1) & (out.toxic == 0)]
     assert (~bad.keep).mean() >= 0.85  # 180 voters; 0.99 with the 4,096 that larger tables give
     assert good.keep.mean() >= 0.98
 
@@ -27,7 +27,7 @@ def test_same_as_brute_force(spark, tiny):
         point /= max(np.linalg.norm(point), 1e-9)
         cosine = np.round((point * model.vectors).sum(1), Q.DIGITS)
         near = (cosine >= np.sort(cosine)[-Q.NEIGHBOURS]) & (cosine > 0)
-        assert rows[r.doc_id].quality_score == pytest.approx((cosine * model.quality)[near].sum() / cosine[near].sum(), abs=0.02)
+        assert rows[r.doc_id].quality_score == pytest.approx((cosine * model.quality)[near].sum() / cosine[near].sum(), abs=2e-4)
 
 
 def test_edge_rows(spark):
@@ -49,3 +49,12 @@ def test_held_out_toxicity(spark, small):
     found = out.toxic_score >= Q.TOXIC_THRESHOLD
     assert found[out.toxic == 1].mean() >= 0.6  # of 16 toxic voters; 0.83 with the 218 of half of sf0.1's labels
     assert found[out.toxic == 0].mean() <= 0.01
+    assert not out.keep[found].any()
+
+
+def test_labels_of_other_types(spark, tiny):
+    docs, labels = spark.read.parquet(f"{tiny}/documents.parquet"), spark.read.parquet(f"{tiny}/labels.parquet")
+    wide = labels.select(*[labels[c].cast("bigint") for c in labels.columns])
+    narrow = docs.select(docs["doc_id"].cast("int"), "text")
+    rows = lambda x: sorted(map(repr, x.drop("text").collect()))
+    assert rows(Q.classify(narrow, Q.fit(narrow, wide))) == rows(Q.classify(docs.select("doc_id", "text"), Q.fit(docs, labels)))
