@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sketchpress.llm.store import kept
+from sketchpress.llm.store import dropped, kept
 
 
 def connected_components(edges: DataFrame) -> DataFrame:
@@ -21,8 +21,9 @@ def connected_components(edges: DataFrame) -> DataFrame:
         state = links.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))")).first()
         if state == before or not state[0]:
             return links.select(F.col("u").alias("node"), F.col("v").alias("root")).union(links.select("v", "v").distinct())
-        before = state
+        before, last = state, links
         links = kept(_smaller_to_least(_larger_to_least(links)))
+        dropped(last)
 
 
 def _larger_to_least(links: DataFrame) -> DataFrame:

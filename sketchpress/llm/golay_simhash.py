@@ -15,6 +15,7 @@ compare whole fingerprints in the bucket: no pair that shares a key is dropped b
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sketchpress.llm.components import connected_components
-from sketchpress.llm.store import kept, release
+from sketchpress.llm.store import dropped, kept, release
 from sketchpress.llm.text_batches import batch_words, mix64
 
 BITS = 256
@@ -250,21 +251,28 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     first = kept(_in_order(unique.mapInArrow(_keyed(True, ["doc_id", *_PRINTS]), f"key int, {wide}")).mapInArrow(_first_links, "a long, b long").distinct())
     roots = connected_components(first)
     labelled = kept(unique.join(roots, F.col("doc_id") == F.col("node"), "left").select("doc_id", F.coalesce("root", "doc_id").alias("label"), *_PRINTS))
-    near = first
+    found = [first]
     for at in range(0, len(_PAIRS), ROUND):
-        near = near.union(_links(labelled, range(at, min(at + ROUND, len(_PAIRS)))))
+        found.append(_links(labelled, range(at, min(at + ROUND, len(_PAIRS)))))
         release(docs.sparkSession)
+    near = reduce(DataFrame.union, found)
     copies = prints.join(same, _PRINTS).where("doc_id <> least").select("doc_id", "least")
     groups = connected_components(near.union(copies))
+    dropped(prints, unique, labelled, *found)
     return groups.where("node <> root").select(F.col("node").alias("doc_id"), F.col("root").alias("duplicate_of"))
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
-    """docs with one document of each group of near duplicates, and one row where a kept row is repeated."""
+    """docs with one document of each group of near duplicates.
+
+    Rows that share doc_id and text are one document, of which one row stays: the least as JSON, so that what differs in
+    other columns doesn't leave the choice to chance. Rows that share a doc_id alone stay, as do null doc_ids and texts.
+    """
     gone = near_duplicates(docs).select("doc_id")
     left = docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
     repeated = kept(docs.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select("doc_id"))
     if repeated.isEmpty():
         return left
-    once = left.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
-    return left.join(repeated, "doc_id", "left_anti").select(*docs.columns).unionByName(once)
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    once = left.join(repeated, "doc_id", "left_semi").groupBy("doc_id", "text").agg(F.min_by(row, F.to_json(row)).alias("row"))
+    return left.join(repeated, "doc_id", "left_anti").select(*docs.columns).unionByName(once.select("row.*"))

@@ -119,3 +119,12 @@ def test_recall_of_planted_distances(spark):
         got = {r.doc_id: r.duplicate_of for r in G.near_duplicates(prints).collect()}
     assert got == {i: i - 1 for i in shared}
     assert len(shared) >= 0.9 * len(pairs) / 2
+
+
+def test_the_same_row_of_a_repeated_document_stays(spark):
+    rows = [(1, "one and the same text", "b"), (1, "one and the same text", "a"), (1, "another text of its own", "c"), (2, None, "d"), (2, None, "d"), (None, "x", "e"), (None, "x", "f")]
+    for order in (rows, rows[::-1]):
+        left = G.drop_near_duplicates(spark.createDataFrame(order, "doc_id long, text string, row string").repartition(3))
+        assert left.columns == ["doc_id", "text", "row"]
+        got = sorted(map(repr, (tuple(r) for r in left.collect())))
+        assert got == sorted(map(repr, [(1, "one and the same text", "a"), (1, "another text of its own", "c"), (2, None, "d"), (None, "x", "e"), (None, "x", "f")]))
