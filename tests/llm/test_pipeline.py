@@ -1,3 +1,4 @@
+import base64
 import re
 from collections import Counter
 
@@ -28,6 +29,7 @@ def test_stages_by_name_and_columns(stages):
 
 def test_quality_keeps_clean_documents(spark, tiny, stages):
     labels = spark.read.parquet(f"{tiny}/labels.parquet").where("quality = 1")
+    labels = labels.where("toxic = 0")
     good = stages[0].join(labels, "doc_id", "left_semi")
     assert stages[1].join(labels, "doc_id", "left_semi").count() >= 0.97 * good.count()
     assert stages[1].count() < stages[0].count()
@@ -57,6 +59,7 @@ def test_encoding_is_exact(stages):
     texts = {r.doc_id: r.text for r in stages[4].collect()}
     rows = stages[5].collect()
     assert len(rows) == stages[4].count()
+    assert all(r.decodes for r in rows)
     assert all(r.ids == reference.encode_ordinary(texts[r.doc_id]) and r.n_tokens == len(r.ids) for r in rows)
 
 
@@ -84,3 +87,19 @@ def test_mix_weighs_by_the_labels(spark, tmp_path):
     assert set(n) == set(range(2200))
     again = [i for i in n if i >= 2000 and n[i] == max(n[j] for j in range(2000, 2200))]
     assert 0 < len(again) < 200 and sum(i % 2 for i in again) > 0.6 * len(again)
+
+
+def test_texts_that_do_not_decode_stay(spark, tmp_path):
+    ranks = {bytes([b]): b for b in range(256) if b != ord("q")}
+    path = tmp_path / "bytes.tiktoken"
+    path.write_bytes(b"".join(base64.b64encode(t) + b" %d\n" % r for t, r in ranks.items()))
+    docs = spark.createDataFrame([(1, "plain", "a"), (2, "quite", "a"), (3, "plain too", "b")], "doc_id long, text string, source string")
+    assert {(r.doc_id, r.decodes) for r in P.encode(spark, docs, "", str(path)).collect()} == {(1, True), (2, False), (3, True)}
+
+
+def test_columns_of_any_name_stay_as_they_are(spark, tiny, tmp_path):
+    names = ["keep", "quality_score", "_quality", "judged", "label", "epochs", "digit", "_text", "spans", "own_keep"]
+    docs = spark.read.parquet(f"{tiny}/documents.parquet").where("doc_id < 40").selectExpr("*", *[f"{i} as {n}" for i, n in enumerate(names)])
+    for _, stage in P.STAGES[:-1]:
+        docs = kept(stage(spark, docs, tiny))
+        assert {tuple(r) for r in docs.select(*names).collect()} == {tuple(range(len(names)))}
