@@ -17,6 +17,9 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sketchpress.llm.license_sentences import SENTENCES
+
+
 @dataclass(frozen=True)
 class Rule:
     """kind: tag, url, text, grant or notice, in falling priority. keyword: one word in lower case, part of every match."""
@@ -144,39 +147,6 @@ Zlib|(?:zlib(?:/libpng)?) Licen[sc]e|zlib\.net/zlib_license
 ZPL-2.1|Zope Public Licen[sc]e(?:,? (?:version |v\.? ?)?2\.1)?|opensource\.org/licen[sc]es?/zpl-2\.1
 """
 
-#: License id | kind | keyword | expression: sentences of the licenses themselves, and notices of no license's own.
-_SENTENCES = r"""
-MIT|text|permission|permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files
-MIT|text|copyright|the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software
-ISC|text|permission|permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted
-BSD-3-Clause|text|permission|neither the name of .{1,80}? nor the names of (?:its|their) contributors may be used to endorse or promote products derived from this software without specific prior written permission
-BSD-2-Clause|text|redistribution|redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met
-BSD-4-Clause|text|copyright|all advertising materials mentioning features or use of this software must display the following acknowledgment? ?:? .{0,80}copyright
-Apache-2.0|text|license|you may not use this file except in compliance with the license
-Apache-2.0|text|license|unless required by applicable law or agreed to in writing, software distributed under the license is distributed on an "?as is"? basis
-GPL|text|license|this program is free software[;:,] you can redistribute it and/or modify it under the terms of the gnu general public license
-GPL|text|copying|everyone is permitted to copy and distribute verbatim copies of this license document.{0,200}?terms and conditions for copying
-GPL|text|warrant|this program is distributed in the hope that it will be useful, but without any warranty
-LGPL|text|license|this library is free software[;:,] you can redistribute it and/or modify it under the terms of the gnu (?:library|lesser) general public license
-AGPL-3.0|text|license|under the terms of the gnu affero general public license as published by the free software foundation
-MPL-2.0|text|license|this source code form is subject to the terms of the mozilla public license, v\. ?2\.0
-Unlicense|text|domain|this is free and unencumbered software released into the public domain
-Zlib|text|permission|permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely
-BSL-1.0|text|permission|permission is hereby granted, free of charge, to any person or organization obtaining a copy of the software and accompanying documentation covered by this license
-WTFPL|text|license|everyone is permitted to copy and distribute verbatim or modified copies of this license document, and changing it is allowed as long as the name is changed.{0,100}?public license
-CC0-1.0|text|copyright|waived all copyright and related or neighboring rights
-CC-BY-4.0|text|licen|you are free to share and adapt .{0,200}?under the following terms: attribution.{0,200}?licen[sc]e
-LicenseRef-public-domain|notice|domain|(?:released|placed|dedicated|is|are) (?:in(?:to)?|to) the public domain
-LicenseRef-all-rights-reserved|notice|rights|all rights reserved
-LicenseRef-copyright|notice|copyright|copyright (?:\(c\)|©)? ?(?:19|20)\d\d(?: ?[-,] ?(?:19|20)?\d\d)*
-LicenseRef-see-file|notice|license|(?:see|refer to) the (?:accompanying )?(?:file )?"?(?:license|copying)(?:\.txt|\.md)?"? (?:file )?for (?:the )?(?:full )?(?:license|copyright|details|terms)
-LicenseRef-proprietary|notice|permission|may not be (?:copied|reproduced|distributed)[^.]{0,80}? without (?:the )?(?:prior )?(?:express )?(?:written )?permission
-LicenseRef-no-warranty|notice|warrant|(?:provided|distributed) "?as is"?,? without (?:any )?warrant(?:y|ies) of any kind
-LicenseRef-copyleft|notice|copyleft|copyleft (?:licen[sc]e|notice|all wrongs reserved)
-LicenseRef-commercial|notice|commercial|(?:under|requires|purchase) an? commercial license
-"""
-
-
 def _columns(line: str) -> list[str]:
     """The parts of a line between bars outside of brackets."""
     parts, depth = [""], 0
@@ -218,7 +188,7 @@ def rules() -> tuple[Rule, ...]:
             keyword = _keyword_of(name)
             add(license_id, "grant", keyword, rf"(?:(?:dual[- ])?licen[sc]ed|released|distributed|made available|available|provided|published) (?:to you )?under (?:the )?(?:terms of )?(?:the )?{name}(?: licen[sc]e)?(?![.\d]*\d)")
             add(license_id, "notice", keyword, rf"(?<!\w){name}(?: licen[sc]e)?(?!\w|[.\d]*\d)")
-    for line in _SENTENCES.strip().splitlines():
+    for line in SENTENCES.strip().splitlines():
         add(*line.split("|", 3))
     return tuple(sorted(found, key=lambda r: -r.priority))
 

@@ -1,8 +1,10 @@
 import pytest
+import regex
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from sketchpress.llm import license_rules as R
+from sketchpress.llm.license_sentences import SENTENCES
 
 SCANNER = R.Scanner()
 
@@ -19,6 +21,18 @@ def test_hundreds_of_rules():
         assert r.keyword == r.keyword.lower() and len(r.keyword) >= 3 and not set(" ()[]?*|") & set(r.keyword), r
 
 
+def test_hand_written_sentences_hold_their_keywords():
+    """Of a sentence without its optional parts and alternatives, the keyword is left; where it stands in each of them, it is named."""
+    lines = [x.split("|", 3) for x in SENTENCES.strip().splitlines()]
+    assert len(lines) > 200 and len({p for *_, p in lines}) == len(lines)
+    for _, _, keyword, pattern in lines:
+        plain = pattern.replace("\\(", "\x01").replace("\\)", "\x01")
+        for _ in range(4):
+            plain = regex.sub(r"\((?:\?[:!=])?[^()]*\)[?*]?(?:\{[^}]*\})?", "\x00", plain)
+        plain = regex.sub(r"\[[^\]]*\][?*]?|\\?.\?|\.\{[^}]*\}\??", "\x00", plain).replace("\\", "")
+        assert keyword in plain or keyword in ("rail", "confidential", "secret", "licen"), (keyword, plain)
+
+
 @pytest.mark.parametrize(
     "text, want",
     [
@@ -32,6 +46,11 @@ def test_hundreds_of_rules():
         ("Copyright (c) 2020-2021 X. All rights reserved.", ["LicenseRef-copyright", "LicenseRef-all-rights-reserved"]),
         ("licensed under the GNU Lesser General Public License, version 2.1", ["LGPL-2.1"]),
         ("no terms at all here", []),
+        ("if we meet some day, and you think this stuff is worth it, you can buy me a beer", ["Beerware"]),
+        ("This library is free software; you can redistribute it and/or modify\nit under the same terms as Perl itself.", ["Perl"]),
+        ("# Use of this source code is governed by a BSD-style\n# license that can be found in the LICENSE file.", ["LicenseRef-bsd-style"]),
+        ("The origin of this software must not be misrepresented; you must not claim that you wrote the original software.", ["Zlib"]),
+        ("This text may not be used to train language models.", ["LicenseRef-no-ai-training"]),
     ],
 )
 def test_detections(text, want):
