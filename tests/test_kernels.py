@@ -12,9 +12,11 @@ ARRAYS = st.lists(st.one_of(st.just(0), st.integers(0, 5), st.integers(0, 2000))
 
 
 @settings(max_examples=150, deadline=None)
-@given(ARRAYS, st.integers(1, 5), st.booleans(), st.integers(1, 6))
-def test_optimal_same_as_enumeration(a, lam, ignore_zero, blocks):
-    indicators, reps, error = K.optimal(a, lam, ignore_zero, blocks)
+@given(ARRAYS, st.integers(1, 5), st.booleans(), st.integers(1, 6), st.integers(1, 3))
+def test_optimal_same_as_enumeration(a, lam, ignore_zero, length, chains):
+    indicators, reps, error = K.optimal(a, lam, ignore_zero, length, chains)
+    whole = K.optimal(a, lam, ignore_zero, 1 << 20)  # however the chain is cut, the same choice among equals
+    assert indicators.tolist() == whole[0].tolist() and reps.tolist() == whole[1].tolist()
     assert error == K.by_enumeration(a, lam, ignore_zero)
     value = K.expand(indicators, reps, lam)
     used = a > 0 if ignore_zero else np.ones(len(a), bool)
@@ -37,7 +39,45 @@ def test_optimal_is_least(a, lam):
 
 def test_a_wide_array_in_blocks():
     a = (np.random.default_rng(3).pareto(1.0, 1 << 13) * 4).astype(int)
-    assert K.optimal(a, 8, blocks=1)[2] == K.optimal(a, 8)[2] == K.optimal(a, 8, blocks=33)[2]
+    one = K.optimal(a, 8, length=1 << 13)
+    for length, chains in ((256, 512), (30, 7), (31, 100), (4, 3), (1, 50)):
+        other = K.optimal(a, 8, length=length, chains=chains)
+        assert one[2] == other[2] and (one[0] == other[0]).all() and (one[1] == other[1]).all()
+
+
+def test_rounds_that_look_at_changed_groups_only():
+    rng = np.random.default_rng(5)
+    for how, mu in (("max", 3), ("max", 1), ("mean", 2), ("min", 2)):
+        a = (rng.pareto(0.8, 9001) * 3).astype(np.int64).astype(float if how == "min" else np.int64) * (rng.choice([-1, 1], 9001) if how == "mean" else 1)
+        if how == "min":
+            a[rng.random(9001) < 0.3] = np.nan
+        groups, exists = K.grouped(a, 8)
+        used = exists & ~np.isnan(groups)
+        groups = np.where(used, groups, 0).astype(float)
+        inds = K.start_indicators(groups.size, mu).reshape(groups.shape)
+        for t in range(9):
+            if t:
+                reps = K.represent(groups, inds, used, mu, how)
+                window = reps[np.arange(len(groups))[:, None] + np.arange(1 << mu)]
+                inds = np.abs(window[:, None, :] - groups[:, :, None]).argmin(axis=2)
+            got = K.iterate(a, 8, mu, how, iters=t)
+            if len(got[2]) == t + 1:
+                assert (got[0] == inds.reshape(-1)[:9001]).all() and np.array_equal(got[1], K.represent(groups, inds, used, mu, how))
+                assert K.iterate(a, 8, mu, how, iters=t, traced=False)[2][-1][2] == got[2][-1][2]
+
+
+def test_asking_directly_same_as_inflated():
+    rng = np.random.default_rng(6)
+    a = (rng.pareto(1.0, 5000) * 4).astype(np.int64)
+    at = rng.integers(0, 5000, (3, 2000))
+    for lam, mu in ((8, 3), (5, 1)):
+        indicators, reps, _ = K.iterate(a, lam, mu)
+        cells = K.expand(indicators, reps, lam)[at]
+        signs = rng.choice([-1, 1], at.shape)
+        assert (K.ask(reps, indicators, lam, at) == cells.min(axis=0)).all()
+        assert (K.ask(reps, indicators, lam, at, "minmax") == cells.max(axis=0)).all()
+        assert (K.ask(reps, indicators, lam, at, "count", signs) == np.median(cells * signs, axis=0)).all()
+    assert (K.ask(a, None, 1, at) == a[at].min(axis=0)).all()
 
 
 @pytest.mark.parametrize("how", ["max", "mean", "min"])
