@@ -23,6 +23,12 @@ def _salted(key: Column, seed: int, block: int) -> Column:
     return F.concat(F.lit(prefix), key) if prefix else key
 
 
+def words(key: str | Column, spec: SketchSpec) -> list[Column]:
+    """The d 32-bit words that portable positions are made of, whatever the width."""
+    key = F.col(key) if isinstance(key, str) else key
+    return [word(_salted(key, spec.seed, i // 4), i % 4) for i in range(spec.d)]
+
+
 def positions(key: str | Column, spec: SketchSpec) -> list[Column]:
     """The d counter positions of a key."""
     key = F.col(key) if isinstance(key, str) else key

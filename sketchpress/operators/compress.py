@@ -2,44 +2,63 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sketchpress.functions.hashing import start_indicator
 from sketchpress.operators import kernels
+from sketchpress.operators.sketches import to_groups
 from sketchpress.operators.wire import pack_bits, unpack_column
 from sketchpress.sources.shared import shared_folder
 from sketchpress.spec import CompressSpec, SketchSpec, groups_of, representative
 
+#: The most counters that one task compresses, with about 30 bytes each.
+IN_TASK = 1 << 26
 CLUSTERED = "reps array<double>, indicators binary, w_o int, lam int, mu int, iterations int, comp_error double"
 
 
 def compress(sketch: DataFrame, spec: SketchSpec, how: CompressSpec, by: list[str] | None = None) -> DataFrame:
-    """(by..., reps, indicators, w_o, lam, mu, iterations, comp_error): a row for each sketch, made in one task each."""
+    """(by..., reps, indicators, w_o, lam, mu, iterations, comp_error): a row for each sketch, made in one task each.
+
+    A task holds the counters and what the kernel needs beside them, not the rows that they come in; sketches of more
+    than IN_TASK counters are for compressed_cells.
+    """
     by, how = by or [], how.check(spec)
+    if how.method in ("sum_fold", "max_fold"):
+        raise ValueError("folds have no clusters; see operators.folds")
+    if spec.width > IN_TASK:
+        raise ValueError("too many counters for a task: see compressed_cells")
     width, statistic = spec.width, representative(spec.kind)
-    keys = ", ".join(f"{c} {sketch.schema[c].dataType.simpleString()}" for c in by)
+    keys = by or ["one"]
+    rows = sketch.select(*(by or [F.lit(0).alias("one")]), "pos", "val")
+    kinds = ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in keys)
 
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        counters = np.full(width, np.nan if statistic == "min" else 0.0)
-        counters[rows["pos"]] = rows["val"]
+    def run(key: tuple[pa.Scalar, ...], batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counters = counters_of(batches, width, statistic)
         if how.method == "dp":
-            indicators, reps, error = kernels.optimal(counters.astype(np.int64), how.lam, how.ignore_zero)
+            indicators, reps, error = kernels.optimal(counters, how.lam, how.ignore_zero)
             rounds = 1
         else:
-            indicators, reps, trace = kernels.iterate(counters, how.lam, how.mu, statistic, how.iters, how.ignore_zero, how.seed, how.init, how.keep_best)
-            rounds, error = trace[-1][0], min(t[2] for t in trace) if how.keep_best else trace[-1][2]
-        out = {c: [rows[c].iloc[0]] for c in by}
-        out |= {"reps": [reps], "indicators": [pack_bits(indicators, how.mu)], "w_o": [width], "lam": [how.lam], "mu": [how.mu], "iterations": [rounds], "comp_error": [float(error)]}
-        return pd.DataFrame(out)
+            indicators, reps, found = kernels.iterate(counters, how.lam, how.mu, statistic, how.iters, how.ignore_zero, how.seed, how.init, how.keep_best, traced=False)
+            rounds, error = found[-1][0], min(t[2] for t in found) if how.keep_best else found[-1][2]
+        columns = [*(pa.array([k.as_py()], k.type) for k in key), pa.array([reps], pa.list_(pa.float64())), pa.array([pack_bits(indicators, how.mu)], pa.binary())]
+        columns += [*(pa.array([x], pa.int32()) for x in (width, how.lam, how.mu, rounds)), pa.array([float(error)])]
+        yield pa.RecordBatch.from_arrays(columns, names=[*keys, "reps", "indicators", "w_o", "lam", "mu", "iterations", "comp_error"])
 
-    if how.method in ("sum_fold", "max_fold"):
-        raise ValueError("folds have no clusters; see operators.folds")
-    rows = sketch.select(*by, "pos", "val")
-    grouped = rows.groupBy(*by) if by else rows.groupBy(F.lit("all").alias("one"))
-    return grouped.applyInPandas(run, f"{keys + ', ' if keys else ''}{CLUSTERED}")
+    return rows.groupBy(*keys).applyInArrow(run, f"{kinds}, {CLUSTERED}").select(*by, "reps", "indicators", "w_o", "lam", "mu", "iterations", "comp_error")
+
+
+def counters_of(batches: Iterator[pa.RecordBatch], width: int, statistic: str) -> np.ndarray:
+    """The counters of rows (pos, val); those that hold nothing are 0, for min NaN."""
+    counters = np.full(width, np.nan) if statistic == "min" else np.zeros(width, dtype=np.int64)
+    for batch in batches:
+        counters[batch.column("pos").to_numpy()] = batch.column("val").to_numpy()
+    return counters
 
 
 def trace(sketch: DataFrame, spec: SketchSpec, how: CompressSpec) -> DataFrame:
@@ -63,6 +82,21 @@ def long_clusters(clustered: DataFrame, by: list[str] | None = None) -> DataFram
     return cells.select(*(by or []), "pos", "group_id", "ind", "cluster_id", F.element_at("reps", F.col("cluster_id")).alias("val"))
 
 
+def compressed_cells(sketch: DataFrame, spec: SketchSpec, how: CompressSpec, by: list[str] | None = None, in_task: int = IN_TASK) -> DataFrame:
+    """(by..., pos, ind, cluster_id, val) of sketches of any width: by a task each where the counters fit one, else as
+    plans over groups. Both give the same."""
+    by, how = by or [], how.check(spec)
+    if spec.width <= in_task:
+        return long_clusters(compress(sketch, spec, how, by), by).select(*by, "pos", "ind", "cluster_id", "val")
+    groups = to_groups(sketch, spec, how.lam, by)
+    if how.method == "ic":
+        return cells_of(*iterate_groups(groups, spec, how, by), how.lam, by).select(*by, "pos", "ind", "cluster_id", "val")
+    if by:
+        raise ValueError("the optimum in blocks is for one sketch at a time")
+    cells = groups.join(optimal_in_blocks(groups, how.lam, ignore_zero=how.ignore_zero), "group_id")
+    return cells_of(cells, _represented(cells, "max", []), how.lam).select("pos", "ind", "cluster_id", "val")
+
+
 def _represented(cells: DataFrame, statistic: str, by: list[str]) -> DataFrame:
     """(by..., cluster_id, rep) of cells (by..., group_id, counters, inds), through one partial value per group and indicator."""
     each = cells.select(*by, "group_id", F.inline(F.arrays_zip(F.col("counters").alias("v"), F.col("inds").alias("ind"))))

@@ -8,9 +8,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sketchpress.functions.hashing import positions, signs
-from sketchpress.operators import sketches
+from sketchpress.operators import kernels, sketches
 from sketchpress.operators.compress import long_clusters
 from sketchpress.operators.wire import unpack_bits
+from sketchpress.sources.shared import kept
 from sketchpress.spec import SketchSpec
 
 #: Compressed sketches of up to this many bytes in all are sent to every task; larger ones are joined by counter.
@@ -25,6 +26,7 @@ def direct(clusters: DataFrame, keys: DataFrame, spec: SketchSpec, by: list[str]
 def direct_sent(clustered: DataFrame, keys: DataFrame, spec: SketchSpec, key: str = "key", by: str | None = None, max_bytes: int = MAX_SENT_BYTES) -> DataFrame:
     """The same with the packed sketches in every task; only the hashes of a key leave the JVM. None is too large: beyond
     max_bytes the sketches are joined."""
+    clustered = kept(clustered)  # read twice, computed once
     size = clustered.agg(F.sum(F.length("indicators") + 8 * F.size("reps"))).first()[0] or 0
     if size > max_bytes:
         return direct(long_clusters(clustered, [by] if by else []), keys, spec, [by] if by else [], key)
@@ -34,7 +36,8 @@ def direct_sent(clustered: DataFrame, keys: DataFrame, spec: SketchSpec, key: st
     shared = clustered.sparkSession.sparkContext.broadcast(held)
     kind, d = spec.kind, spec.d
     names = [f"_p{i}" for i in range(d)] + [f"_s{i}" for i in range(d)]
-    hashed = keys.withColumns(dict(zip(names, [*positions(key, spec), *signs(key, spec)])))
+    sign = signs(key, spec) if kind == "count" else [F.lit(1)] * d
+    hashed = keys.withColumns(dict(zip(names, [*positions(key, spec), *sign])))
 
     def answer(which: np.ndarray, cells: np.ndarray, sign: np.ndarray) -> np.ndarray:
         out = np.zeros(len(which))
@@ -43,12 +46,7 @@ def direct_sent(clustered: DataFrame, keys: DataFrame, spec: SketchSpec, key: st
             reps, indicators, lam = shared.value.get(one, (np.zeros(1), np.zeros(0, np.int8), 1))
             if not len(indicators):
                 continue
-            at = cells[here]
-            values = reps[at // lam + indicators[at]]
-            if kind == "count":
-                out[here] = np.median(values * sign[here], axis=1)
-            else:
-                out[here] = values.max(axis=1) if kind == "minmax" else values.min(axis=1)
+            out[here] = kernels.ask(reps, indicators, lam, cells[here].T, kind, sign[here].T)
         return out
 
     @F.pandas_udf("double")

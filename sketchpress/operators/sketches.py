@@ -6,8 +6,10 @@ shuffles: what moves is bounded by the counters touched, not by the stream.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -21,7 +23,8 @@ def key_counts(stream: DataFrame, by: list[str] | None = None, key: str = "key",
 
 
 def _exploded(rows: DataFrame, spec: SketchSpec, columns: list[str], key: str = "key") -> DataFrame:
-    cells = [F.struct(F.lit(i).alias("i"), p.alias("pos"), s.cast("long").alias("sign")) for i, (p, s) in enumerate(zip(positions(key, spec), signs(key, spec)))]
+    sign = signs(key, spec) if spec.kind == "count" else [F.lit(1)] * spec.d
+    cells = [F.struct(F.lit(i).alias("i"), p.alias("pos"), s.cast("long").alias("sign")) for i, (p, s) in enumerate(zip(positions(key, spec), sign))]
     return rows.select(*columns, F.inline(F.array(*cells)))
 
 
@@ -39,31 +42,55 @@ def build(stream: DataFrame, spec: SketchSpec, by: list[str] | None = None, key:
 
 
 def build_conservative(stream: DataFrame, spec: SketchSpec, by: list[str], key: str = "key", order: tuple[str, ...] = ("seq",)) -> DataFrame:
-    """Each row in turn raises the least of its counters by one. That depends on order, so a group of by is one task."""
-    hashed = stream.select(*by, *[c for c in order if c not in by], F.array(*positions(key, spec)).alias("at"))
-    grouped = hashed.groupBy(*by) if by else hashed.groupBy(F.lit("all").alias("one"))
-    schema = ", ".join([f"{c} {hashed.schema[c].dataType.simpleString()}" for c in by] + ["pos int", "val long"])
-    width, columns = spec.width, list(order)
-
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        counters = conservative_update(np.stack(rows.sort_values(columns)["at"].to_numpy()), np.zeros(width, dtype=np.int64))
-        at = np.flatnonzero(counters)
-        out = pd.DataFrame({"pos": at.astype(np.int32), "val": counters[at]})
-        for c in by:
-            out[c] = rows[c].iloc[0]
-        return out[[*by, "pos", "val"]]
-
-    return grouped.applyInPandas(run, schema)
+    """Each row in turn raises the least of its counters by one. That depends on order, so a group of by is one task's;
+    Spark sorts its rows, and the task holds its counters and a batch of rows at a time."""
+    names = [f"p{i}" for i in range(spec.d)]
+    one = F.lit(0).alias("one")
+    hashed = stream.select(*(by or [one]), *[c for c in order if c not in by], *[p.alias(n) for n, p in zip(names, positions(key, spec))])
+    keys = by or ["one"]
+    ordered = hashed.repartition(*keys).sortWithinPartitions(*keys, *order).select(*keys, *names)
+    schema = ", ".join([f"{c} {hashed.schema[c].dataType.simpleString()}" for c in keys] + ["pos int", "val long"])
+    width = spec.width
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, counters = None, []
+
+        def done() -> pa.RecordBatch:
+            values = np.array(counters, dtype=np.int64)
+            at = np.flatnonzero(values)
+            return pa.RecordBatch.from_arrays([*(pa.repeat(k, len(at)) for k in held), pa.array(at.astype(np.int32)), pa.array(values[at])], names=[*keys, "pos", "val"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            codes = np.stack([batch.column(c).dictionary_encode().indices.fill_null(-1).to_numpy() for c in keys])
+            bounds = np.r_[0, np.flatnonzero((np.diff(codes) != 0).any(axis=0)) + 1, batch.num_rows]
+            at = np.stack([batch.column(n).to_numpy() for n in names], axis=1)
+            for lo, hi in zip(bounds[:-1], bounds[1:]):
+                group = [batch.column(c)[int(lo)] for c in keys]
+                if held is None or [g.as_py() for g in group] != [g.as_py() for g in held]:
+                    if held is not None:
+                        yield done()
+                    held, counters = group, [0] * width
+                _raise(at[lo:hi].tolist(), counters)
+        if held is not None:
+            yield done()
+
+    return ordered.mapInArrow(run, schema).select(*by, "pos", "val")
+
+
+def _raise(rows: list[list[int]], values: list[int]) -> None:
+    for places in rows:
+        low = min([values[p] for p in places])
+        for p in places:
+            if values[p] == low:
+                values[p] = low + 1
 
 
 def conservative_update(at: np.ndarray, counters: np.ndarray) -> np.ndarray:
     """Apply the updates of rows of positions, in order, to counters."""
     values = counters.tolist()
-    for places in at.tolist():
-        low = min(values[p] for p in places)
-        for p in places:
-            if values[p] == low:
-                values[p] = low + 1
+    _raise(at.tolist(), values)
     return np.array(values, dtype=np.int64)
 
 

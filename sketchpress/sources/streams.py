@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -12,9 +14,15 @@ TOKEN_SQL = r"""SELECT token, lang, source FROM (SELECT unnest(string_split_rege
 _SEP = "chr(31)"
 
 
+def spread(rows: DataFrame) -> DataFrame:
+    """Rows of a table that is read in fewer parts than there are cores, dealt out evenly; large tables stay as they are."""
+    cores = rows.sparkSession.sparkContext.defaultParallelism
+    return rows.repartition(cores) if rows.rdd.getNumPartitions() * 2 <= cores else rows
+
+
 def tokens(spark: SparkSession, folder: str) -> DataFrame:
     """(token, lang, source) of every word of every document."""
-    docs = table(spark, folder, "documents")
+    docs = spread(table(spark, folder, "documents").select("text", "lang", "source"))
     return docs.select(F.explode(F.split(F.lower("text"), r"[^\p{L}]+")).alias("token"), "lang", "source").where("token <> ''")
 
 
@@ -57,7 +65,7 @@ PAGE_SQL = r"""SELECT key FROM (SELECT unnest(string_split_regex(lower(html), '[
 
 
 def page_words(spark: SparkSession, folder: str) -> DataFrame:
-    return table(spark, folder, "pages").select(F.explode(F.split(F.lower("html"), r"[^\p{L}]+")).alias("key")).where("key <> ''")
+    return spread(table(spark, folder, "pages").select("html")).select(F.explode(F.split(F.lower("html"), r"[^\p{L}]+")).alias("key")).where("key <> ''")
 
 
 def zipf_thresholds(skew: float, ranks: int = 2000) -> list[int]:
@@ -75,13 +83,19 @@ def _row_hash_sql() -> str:
 
 
 def zipf_sql(skew: float) -> str:
-    return f"""SELECT (len(list_filter([{','.join(map(str, zipf_thresholds(skew)))}]::BIGINT[], lambda x: x <= u)) + 1)::VARCHAR AS key FROM (SELECT {_row_hash_sql()} AS u FROM lineitem)"""
+    ends = ", ".join(map(str, zipf_thresholds(skew)))
+    ranks = f"SELECT unnest([0, {ends}]::BIGINT[]) AS begin, unnest(range(1, 2002)) AS rank"
+    return f"""SELECT rank::VARCHAR AS key FROM (SELECT {_row_hash_sql()} AS u FROM lineitem) r ASOF JOIN (SELECT begin, max(rank) AS rank FROM ({ranks}) GROUP BY begin) t ON r.u >= t.begin"""
 
 
 def zipf_keys(spark: SparkSession, folder: str, skew: float) -> DataFrame:
     """(key): a rank for each line item, Zipf-distributed by a hash of the row."""
     row = F.concat_ws("\x1f", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.col("l_quantity").cast("long"), F.round(F.col("l_extendedprice") * 100).cast("long"))
     u = F.conv(F.substring(F.md5(row), 1, 8), 16, 10).cast("long")
-    ends = F.array(*[F.lit(t) for t in zipf_thresholds(skew)])
-    rank = F.expr("1") + F.size(F.filter(ends, lambda t: t <= F.col("u")))
-    return table(spark, folder, "lineitem").select(u.alias("u")).select(rank.cast("string").alias("key"))
+    ends = np.array(zipf_thresholds(skew))
+
+    @F.pandas_udf("string")
+    def rank(hashes: pd.Series) -> pd.Series:
+        return pd.Series(np.searchsorted(ends, hashes.to_numpy(), side="right") + 1).astype(str)
+
+    return table(spark, folder, "lineitem").select(rank(u).alias("key"))
