@@ -13,7 +13,8 @@ from pyspark.sql import functions as F
 from sketchpress.functions.hashing import start_indicator
 from sketchpress.operators import kernels
 from sketchpress.operators.sketches import to_groups
-from sketchpress.operators.wire import pack_bits, unpack_column
+from sketchpress.operators.wire import pack as wire_pack
+from sketchpress.operators.wire import pack_bits, unpack_bits, unpack_column
 from sketchpress.sources.shared import shared_folder
 from sketchpress.spec import CompressSpec, SketchSpec, groups_of, representative
 
@@ -53,6 +54,16 @@ def compress(sketch: DataFrame, spec: SketchSpec, how: CompressSpec, by: list[st
     return rows.groupBy(*keys).applyInArrow(run, f"{kinds}, {CLUSTERED}").select(*by, "reps", "indicators", "w_o", "lam", "mu", "iterations", "comp_error")
 
 
+def packed(clustered: DataFrame, counter_bits: int = 32, floating: bool = False) -> DataFrame:
+    """clustered with packed, the bytes that each travels as: see wire.pack."""
+
+    @F.pandas_udf("binary")
+    def pack(indicators: pd.Series, reps: pd.Series, w_o: pd.Series, lam: pd.Series, mu: pd.Series) -> pd.Series:
+        return pd.Series([wire_pack(unpack_bits(i, n, m), np.asarray(r), x, m, counter_bits, floating) for i, r, n, x, m in zip(indicators, reps, w_o, lam, mu)])
+
+    return clustered.withColumn("packed", pack("indicators", "reps", "w_o", "lam", "mu"))
+
+
 def counters_of(batches: Iterator[pa.RecordBatch], width: int, statistic: str) -> np.ndarray:
     """The counters of rows (pos, val); those that hold nothing are 0, for min NaN."""
     counters = np.full(width, np.nan) if statistic == "min" else np.zeros(width, dtype=np.int64)

@@ -9,7 +9,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from sketchpress.operators.sketches import build
+from sketchpress.functions.hashing import signs, words
+from sketchpress.operators.evaluate import sketches_of
+from sketchpress.operators.sketches import key_counts
 from sketchpress.spec import SketchSpec, groups_of
 
 
@@ -32,13 +34,23 @@ def unfold(folded: DataFrame, spec: SketchSpec, lam: int, by: list[str] | None =
     return every.join(folded, "slot").select(*(by or []), "pos", "val")
 
 
-def size_ladder(stream: DataFrame, spec: SketchSpec, budget_bytes: int, steps: int = 4) -> tuple[DataFrame, SketchSpec]:
-    """Sketches of width, width/2, ... of the same stream; gives the largest within the budget, and its spec."""
-    for k in range(steps):
-        small = SketchSpec(spec.kind, spec.width >> k, spec.d, spec.seed, spec.hash, spec.layout, spec.counter_bits)
-        if small.width * small.counter_bits // 8 <= budget_bytes:
-            return build(stream, small), small
-    raise ValueError("no step of the ladder fits the budget")
+def ladder(stream: DataFrame, spec: SketchSpec, steps: int = 4) -> DataFrame:
+    """(width, pos, val): sketches of width, width/2, ... of the same stream, by one pass over its counted keys."""
+    hashes = [w.alias(f"w{i}") for i, w in enumerate(words("key", spec))] + [s.alias(f"s{i}") for i, s in enumerate(signs("key", spec))]
+    return sketches_of(key_counts(stream).select("f", *hashes), spec.kind, [spec.width >> k for k in range(steps)], spec.d, [])
+
+
+def size_ladder(stream: DataFrame, spec: SketchSpec, budget_bytes: int, steps: int = 4) -> DataFrame:
+    """(width, bytes, in_use, total, fits, chosen, ladder_bytes) of the sketches of the ladder: counters in use and their
+    sum, whether the budget has room, the largest of those, and the bytes of all, which a device must hold and update."""
+    rungs = [spec.width >> k for k in range(steps)]
+    each = [(w, w * spec.counter_bits // 8) for w in rungs]
+    best, whole = max((w for w, n in each if n <= budget_bytes), default=None), sum(n for _, n in each)
+    if best is None:
+        raise ValueError("no step of the ladder fits the budget")
+    named = stream.sparkSession.createDataFrame([(w, n, n <= budget_bytes, w == best, whole) for w, n in each], "width long, bytes long, fits boolean, chosen boolean, ladder_bytes long")
+    filled = ladder(stream, spec, steps).groupBy("width").agg(F.count("*").alias("in_use"), F.sum("val").cast("long").alias("total"))
+    return filled.join(F.broadcast(named), "width").select("width", "bytes", "in_use", "total", "fits", "chosen", "ladder_bytes")
 
 
 def lossless_bytes(sketch: DataFrame, spec: SketchSpec) -> DataFrame:

@@ -16,9 +16,11 @@ def absolute_error(answers: DataFrame, truth: str = "f", estimate: str = "est")
 
 
 def compression_error(original: DataFrame, compressed: DataFrame, by: list[str] | None = None) -> DataFrame:
-    """(total_error): the sum over all counters of what compression changed; counters that original lacks are 0."""
+    """(total_error, mean_error): the sum, and mean, over all counters of what compression changed; counters that
+    original lacks are 0."""
     both = compressed.select(*(by or []), "pos", F.col("val").alias("rep")).join(original, [*(by or []), "pos"], "left")
-    return both.agg(F.sum(F.abs(F.col("rep") - F.coalesce("val", F.lit(0)))).cast("double").alias("total_error"))
+    total = F.sum(F.abs(F.col("rep") - F.coalesce("val", F.lit(0)))).cast("double")
+    return both.agg(total.alias("total_error"), F.round(total / F.count("*"), 6).alias("mean_error"))
 
 
 def one_sided(answers: DataFrame, over: bool = True) -> DataFrame:

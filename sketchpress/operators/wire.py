@@ -93,3 +93,17 @@ def choose(kind: str, mu: int, partial_key: bool = False) -> CompressSpec:
     if partial_key or kind not in ("cm", "cu"):
         return CompressSpec("ic", mu=max(mu, 1))
     return CompressSpec("dp", ignore_zero=True) if mu == 1 else CompressSpec("ic", mu=mu, ignore_zero=True)
+
+
+def gives_back(packed: str, indicators: str, reps: str, n: str, mu: str) -> Column:
+    """Whether packed bytes unpack to these indicators and representatives."""
+
+    @F.pandas_udf("boolean")
+    def same(data: pd.Series, bits: pd.Series, values: pd.Series, n: pd.Series, mu: pd.Series) -> pd.Series:
+        out = []
+        for d, b, v, k, m in zip(data, bits, values, n, mu):
+            found, clusters, _, bits_each = unpack(d)
+            out.append(bool(bits_each == m and (found == unpack_bits(b, k, m)).all() and (clusters == np.asarray(v)).all()))
+        return pd.Series(out)
+
+    return same(packed, indicators, reps, n, mu)

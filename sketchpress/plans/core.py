@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sketchpress.functions import hashing
-from sketchpress.functions.keys import assign_device, device_of
+from sketchpress.functions.keys import assign_device, device_of, partial_key
 from sketchpress.functions.registered import register
-from sketchpress.operators import compress, folds, kernels, measures, queries, sketches, wire
+from sketchpress.operators import compress, folds, measures, queries, sketches, wire
+from sketchpress.operators.evaluate import Try, evaluate, sketches_of
 from sketchpress.plans import sql
 from sketchpress.sources import streams
+from sketchpress.sources.shared import kept
 from sketchpress.sources.tables import table
 from sketchpress.spec import CompressSpec, SketchSpec
 
@@ -20,8 +23,7 @@ W, LAM = 1 << 14, 8
 SMALL_W, SMALL_LAM = 1 << 11, 4
 CM, COUNT, MINMAX = SketchSpec("cm", W), SketchSpec("count", W), SketchSpec("minmax", W)
 SMALL = SketchSpec("cm", SMALL_W)
-#: A conservative sketch for SQL: each step of the recursion copies its counters.
-CU = SketchSpec("cu", 64, d=2)
+CU = SketchSpec("cu", 256)
 
 
 def query(text: str | None = None):
@@ -52,7 +54,9 @@ def key_exact(spark, d):
 
 @query(f"SELECT first_key, count(*)::BIGINT AS n FROM ({streams.FIVE_SQL}) GROUP BY first_key")
 def key_partial(spark, d):
-    return streams.five_tuples(spark, d).groupBy("first_key").agg(F.count("*").alias("n"))
+    """Suppliers, whatever the other four attributes."""
+    keyed = partial_key(streams.five_attributes(spark, d), streams.FIVE, "supplier,*,*,*,*", "first_key")
+    return keyed.groupBy("first_key").agg(F.count("*").alias("n"))
 
 
 @query(f"SELECT key, i, pos FROM ({sql.cells(sql.counts(sql.TOK), W)})")
@@ -132,59 +136,48 @@ def minmax_query(spark, d):
     return sketches.query(sketches.build(pairs, MINMAX), pairs.groupBy("key").agg(F.min("value").alias("f")), MINMAX)
 
 
-_CU_STREAM = f"SELECT key, row_number() OVER (ORDER BY ts, event_id) AS n FROM ({streams.EVENT_SQL}) WHERE event_id < 2000"
+_CU_STREAM = f"SELECT key, device, row_number() OVER (PARTITION BY device ORDER BY ts, event_id) AS n FROM (SELECT *, {_DEVICE} AS device FROM ({streams.EVENT_SQL}))"
+#: All devices take a step at once; the row at position -1 counts a device's steps.
 CU_SQL = f"""WITH RECURSIVE hashed AS MATERIALIZED (
-  SELECT n, list(pos ORDER BY i) AS at FROM ({sql.cells(_CU_STREAM, CU.width, CU.d, "key, n")}) GROUP BY n
-), walk AS (
-  SELECT 0::BIGINT AS n, list_transform(range({CU.width}), lambda v: 0::BIGINT) AS c
-  UNION ALL
-  SELECT h.n, list_transform(w.c, lambda v, k: v + CASE WHEN list_contains(h.at, (k - 1)::INTEGER) AND v = least(w.c[h.at[1] + 1], w.c[h.at[2] + 1]) THEN 1 ELSE 0 END)
-  FROM walk w JOIN hashed h ON h.n = w.n + 1
-), last AS (SELECT c FROM walk ORDER BY n DESC LIMIT 1)
-SELECT k::INTEGER AS pos, c[k + 1] AS val FROM last, range({CU.width}) r(k) WHERE c[k + 1] > 0"""
+  SELECT device, n, list(DISTINCT pos) AS at FROM ({sql.cells(_CU_STREAM, CU.width, CU.d, "device, key, n")}) GROUP BY device, n
+), walk(device, pos, val) USING KEY (device, pos) AS (
+  SELECT device, pos::INTEGER, 0::BIGINT FROM (SELECT DISTINCT device FROM hashed), range(-1, {CU.width}) r(pos)
+  UNION
+  SELECT device, pos, val FROM (
+    SELECT w.device, w.pos, CASE WHEN w.pos < 0 OR w.val = min(CASE WHEN w.pos >= 0 THEN w.val END) OVER (PARTITION BY w.device) THEN w.val + 1 ELSE w.val END AS val
+    FROM walk s JOIN hashed h ON h.device = s.device AND h.n = s.val + 1 AND s.pos = -1 JOIN recurring.walk w ON w.device = h.device AND (w.pos = -1 OR list_contains(h.at, w.pos)))
+) SELECT device, pos, val FROM walk WHERE pos >= 0 AND val > 0"""
 
 
 def _cu_stream(spark, d) -> DataFrame:
-    return streams.event_keys(spark, d).where("event_id < 2000").select("key", "ts", "event_id")
+    return assign_device(streams.event_keys(spark, d).select("key", "ts", "event_id"))
+
+
+def _cu(spark, d) -> DataFrame:
+    return sketches.build_conservative(_cu_stream(spark, d), CU, ["device"], order=("ts", "event_id"))
 
 
 @query(CU_SQL)
 def cu_build(spark, d):
-    """Of the first 2,000 events: the SQL that checks it copies the counters for every row. cu_build_whole has no such bound."""
-    return sketches.build_conservative(_cu_stream(spark, d), CU, [], order=("ts", "event_id"))
+    """Conservative sketches of all events, one per device."""
+    return _cu(spark, d)
 
 
-_CU_KEYS = f"SELECT key, count(*)::BIGINT AS f FROM ({_CU_STREAM}) GROUP BY key"
+_CU_KEYS = f"SELECT device, key, count(*)::BIGINT AS f FROM ({_CU_STREAM}) GROUP BY ALL"
+_CU_CELLS = sql.cells(_CU_KEYS, CU.width, CU.d, "device, key, f")
 
 
-@query(sql.answers(CU_SQL, _CU_KEYS, CU.width, d=CU.d))
+@query(CU_SQL.replace(") SELECT device, pos, val FROM walk", f"), sketch AS (SELECT device, pos, val FROM walk") + f") SELECT device, key, f, min(coalesce(val, 0)) AS est FROM ({_CU_CELLS}) c LEFT JOIN sketch USING (device, pos) GROUP BY ALL")
 def cu_query(spark, d):
-    stream = _cu_stream(spark, d)
-    return sketches.query(sketches.build_conservative(stream, CU, [], order=("ts", "event_id")), counts(stream), CU)
-
-
-def _cu_events(spark, d) -> DataFrame:
-    return streams.event_keys(spark, d).select("key", "ts", "event_id")
-
-
-@query()
-def cu_build_whole(spark, d):
-    """cu_build of all events."""
-    return sketches.build_conservative(_cu_events(spark, d), CU, [], order=("ts", "event_id"))
-
-
-@query()
-def cu_query_whole(spark, d):
-    """cu_query of all events: every key with its count and its answer."""
-    stream = _cu_events(spark, d)
-    return sketches.query(sketches.build_conservative(stream, CU, [], order=("ts", "event_id")), counts(stream), CU)
+    """Every key of all events, with its count and the answer of its device's conservative sketch."""
+    keys = sketches.key_counts(_cu_stream(spark, d), ["device"])
+    return sketches.query(_cu(spark, d), keys, CU, ["device"])
 
 
 @query()
 def cu_whole_stream(spark, d):
-    """Conservative sketches of all events, one per device."""
-    spec = SketchSpec("cu", SMALL_W)
-    return sketches.build_conservative(assign_device(streams.event_keys(spark, d)), spec, ["device"], order=("ts", "event_id"))
+    """One conservative sketch of all events, whatever the device: a single order, so a single task."""
+    return sketches.build_conservative(streams.event_keys(spark, d), SketchSpec("cu", 64, d=2), [], order=("ts", "event_id"))
 
 
 @query(f"SELECT g::INTEGER AS group_id, list(val ORDER BY pos) AS counters FROM (SELECT pos, val, pos // {LAM} + 1 AS g FROM ({sql.dense(CM_SQL, W)})) GROUP BY g")
@@ -211,7 +204,14 @@ def exact_counts(spark, d):
 @query()
 def builtin_comparators(spark, d):
     """Sizes and answers of the engine's own sketches beside the exact ones."""
-    return tok(spark, d).agg(F.length(F.count_min_sketch("key", F.lit(0.001), F.lit(0.99), F.lit(1))).alias("cms_bytes"), F.approx_count_distinct("key").alias("approx"), F.count_distinct("key").alias("exact"))
+    counted = kept(counts(tok(spark, d)))
+    small = counted.agg(
+        F.length(F.count_min_sketch("key", F.lit(0.001), F.lit(0.99), F.lit(1))).alias("cms_bytes"), F.approx_count_distinct("key").alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg("key")).alias("hll"),
+        F.kll_sketch_get_quantile_bigint(F.kll_sketch_agg_bigint("f"), F.lit(0.99)).alias("kll_99"), F.percentile("f", F.lit(0.99)).alias("exact_99"), F.count("*").alias("exact"),
+    )
+    top = tok(spark, d).agg(F.expr("approx_top_k(key, 20)").alias("t")).select(F.transform("t", lambda x: x["item"]).alias("approx_top"))
+    best = counted.orderBy(F.desc("f"), "key").limit(20).agg(F.collect_list("key").alias("best"))
+    return small.crossJoin(top).crossJoin(best).withColumn("top_found", F.size(F.array_intersect("approx_top", "best"))).drop("approx_top", "best")
 
 
 # folds and small sketches
@@ -267,10 +267,14 @@ def direct_small(spark, d):
     return sketches.query(sketches.build(stream, spec), counts(stream), spec)
 
 
-@query(f"SELECT pos, val, {W // 4} AS width FROM ({sql.sketch(sql.TOK, W // 4)})")
+_RUNGS = [W >> k for k in range(4)]
+
+
+@query("SELECT width, bytes, in_use, total, fits, fits AND width = max(CASE WHEN fits THEN width END) OVER () AS chosen, sum(bytes) OVER ()::BIGINT AS ladder_bytes FROM ("
+    + " UNION ALL ".join(f"SELECT {w}::BIGINT AS width, {4 * w}::BIGINT AS bytes, count(*)::BIGINT AS in_use, sum(val)::BIGINT AS total, {4 * w} <= {W} AS fits FROM ({sql.sketch(sql.TOK, w)})" for w in _RUNGS) + ")")
 def size_ladder(spark, d):
-    sketch, spec = folds.size_ladder(tok(spark, d), CM, budget_bytes=W)
-    return sketch.withColumn("width", F.lit(spec.width))
+    """Sketches of four sizes, each half of the one before: what is sent at a budget, and what all of them take."""
+    return folds.size_ladder(tok(spark, d), CM, budget_bytes=W)
 
 
 @query()
@@ -308,36 +312,36 @@ def dp_blocked_cost(spark, d):
     return clusters.agg(F.sum("e").cast("double").alias("comp_error"))
 
 
-@query()
+_DP_TRY, _DP_TRIES = [Try("dp", W, LAM, 1)], [Try("dp", W, LAM, 1), Try("none", W), Try("sum_fold", W, LAM), Try("max_fold", W, LAM)]
+_TOK_GROUP = f"SELECT 0 AS grp, key, f FROM ({TOK_KEYS})"
+
+
+@query(f"SELECT {W}::INTEGER AS w_o, lam, mu, comp_error, {W // 8}::INTEGER AS indicator_bytes, {W // LAM + 1}::INTEGER AS clusters FROM ({sql.evaluated(_TOK_GROUP, _DP_TRY)})")
 def dp_compress(spark, d):
     return compress.compress(_cm(spark, d), CM, CompressSpec("dp", LAM)).select("w_o", "lam", "mu", "comp_error", F.length("indicators").alias("indicator_bytes"), F.size("reps").alias("clusters"))
 
 
-@query()
+@query(f"SELECT method, are FROM ({sql.evaluated(_TOK_GROUP, _DP_TRIES)})")
 def dp_direct_query(spark, d):
-    """Flagship: tokens, sketch, optimal assignment, direct answers, and their errors beside the two folds'."""
-    stream = tok(spark, d)
-    keys, sketch = counts(stream), sketches.build(stream, CM)
-    clustered = compress.compress(sketch, CM, CompressSpec("dp", LAM))
-    answers = {"dp": queries.direct_sent(clustered, keys, CM), "none": sketches.query(sketch, keys, CM)}
-    answers |= {f"{how}_fold": sketches.query(folds.unfold(folds.fold(sketch, CM, LAM, how), CM, LAM), keys, CM) for how in ("sum", "max")}
-    out = None
-    for name, rows in answers.items():
-        one = measures.relative_error(rows).select(F.lit(name).alias("method"), "are")
-        out = one if out is None else out.union(one)
-    return out
+    """Flagship: words, sketch, optimal assignment, direct answers, and their errors beside the two folds'."""
+    return evaluate(tok(spark, d), "cm", _DP_TRIES).select("method", "are")
 
 
-@query("SELECT true AS same")
-def dp_vs_brute_force(spark, d):
-    """The optimum of random small arrays against all assignments."""
-    import numpy as np
+_RANDOM = [(np.random.default_rng(seed).pareto(1.0, 12) * 4).astype(int).tolist() for seed in range(24)]
+_RANDOM_SQL = "SELECT * FROM (VALUES " + ", ".join(f"({i}, {p}, {v})" for i, a in enumerate(_RANDOM) for p, v in enumerate(a)) + ") t(id, pos, val)"
+
+
+def _all_ways(counted: str) -> str:
+    return f"""SELECT id, min(e) AS e FROM (SELECT id, m, sum(e) AS e FROM (
+  SELECT id, m, pos // 4 + ((m >> pos) & 1) AS c, max(val) * count(*) FILTER ({counted}) - sum(val) AS e FROM ({_RANDOM_SQL}), range(4096) r(m) GROUP BY ALL) GROUP BY id, m) GROUP BY id"""
 
-    rng, same = np.random.default_rng(7), True
-    for _ in range(20):
-        a = (rng.pareto(1.0, 16) * 4).astype(int)
-        same &= all(kernels.optimal(a, 4, z)[2] == kernels.by_enumeration(a, 4, z) for z in (False, True))
-    return spark.range(1).select(F.lit(bool(same)).alias("same"))
+
+@query(f"SELECT a.id::INTEGER AS id, a.e::DOUBLE AS comp_error, b.e::DOUBLE AS comp_error_nonzero FROM ({_all_ways('true')}) a JOIN ({_all_ways('val > 0')}) b USING (id)")
+def dp_vs_brute_force(spark, d):
+    """The optimum of random small arrays; the SQL tries all 4,096 assignments of each."""
+    cells = spark.createDataFrame([(i, p, v) for i, a in enumerate(_RANDOM) for p, v in enumerate(a)], "id int, pos int, val long")
+    best = lambda zero: compress.compress(cells, SketchSpec("cm", 12), CompressSpec("dp", 4, ignore_zero=zero), ["id"])
+    return best(False).select("id", "comp_error").join(best(True).select("id", F.col("comp_error").alias("comp_error_nonzero")), "id")
 
 
 # the iterative method
@@ -389,12 +393,15 @@ def ic_trace(spark, d):
     return compress.trace(_cm(spark, d), CM, IC)
 
 
-@query()
+_IC_BITS = [Try("ic", W, LAM, mu, iters=3) for mu in (1, 2, 3, 4)]
+
+
+@query(f"SELECT mu, iterations, comp_error, ({W // LAM - 1} + (1 << mu))::INTEGER AS clusters FROM ({sql.evaluated(_TOK_GROUP, _IC_BITS)})")
 def ic_kernel(spark, d):
-    """Indicators of 1 to 4 bits by the kernel: sizes, rounds and errors."""
-    out = None
+    """Indicators of 1 to 4 bits by the kernel, three rounds: sizes and errors."""
+    sketch, out = kept(_cm(spark, d)), None
     for mu in (1, 2, 3, 4):
-        one = compress.compress(_cm(spark, d), CM, CompressSpec("ic", LAM, mu)).select("mu", "iterations", "comp_error", F.size("reps").alias("clusters"))
+        one = compress.compress(sketch, CM, CompressSpec("ic", LAM, mu, iters=3)).select("mu", "iterations", "comp_error", F.size("reps").alias("clusters"))
         out = one if out is None else out.union(one)
     return out
 
@@ -493,7 +500,7 @@ def aae(spark, d):
     return measures.absolute_error(cm_query(spark, d))
 
 
-@query(f"SELECT sum(abs(a.val - b.val))::DOUBLE AS total_error FROM ({sql.unfolded(sql.folded(CM_SQL, LAM, 'max'), LAM, W)}) a JOIN ({sql.dense(CM_SQL, W)}) b USING (pos)")
+@query(f"SELECT sum(abs(a.val - b.val))::DOUBLE AS total_error, round(sum(abs(a.val - b.val)) / {W}, 6) AS mean_error FROM ({sql.unfolded(sql.folded(CM_SQL, LAM, 'max'), LAM, W)}) a JOIN ({sql.dense(CM_SQL, W)}) b USING (pos)")
 def compression_error(spark, d):
     sketch = _cm(spark, d)
     return measures.compression_error(sketch, folds.unfold(folds.fold(sketch, CM, LAM, "max"), CM, LAM))
@@ -512,6 +519,16 @@ def one_sided(spark, d):
     return measures.one_sided(cm_query(spark, d))
 
 
+@query(f"SELECT count(*) FILTER (est > f) AS violations FROM ({sql.answers(MINMAX_SQL, PART_LEAST, W, 'minmax')})")
+def one_sided_minmax(spark, d):
+    return measures.one_sided(minmax_query(spark, d), over=False)
+
+
+@query(f"SELECT count(*) FILTER (est < f) AS violations FROM ({SQL['cu_query']})")
+def one_sided_cu(spark, d):
+    return measures.one_sided(cu_query(spark, d))
+
+
 def _greedy(ts: str) -> str:
     return f"""SELECT t, sum(e)::BIGINT AS total_error FROM (
   SELECT t, CASE WHEN rk <= t THEN 2 * p + 1 ELSE g + (g % 2) END AS c, max(val) * count(*) - sum(val) AS e
@@ -569,12 +586,14 @@ def plan_budget(spark, d):
     return spark.createDataFrame(rows, "budget long, mu int, lam int")
 
 
-@query(f"SELECT mu::INTEGER AS mu, (14 + 4 * ({W // LAM} + (1 << mu) - 1) + {W} * mu // 8)::BIGINT AS n_bytes FROM range(1, 5) m(mu)")
+@query(f"SELECT mu::INTEGER AS mu, (14 + 4 * ({W // LAM} + (1 << mu) - 1) + {W} * mu // 8)::BIGINT AS n_bytes, true AS same FROM range(1, 5) m(mu)")
 def wire_size(spark, d):
-    import numpy as np
-
-    rows = [(mu, len(wire.pack(np.zeros(W, np.int8), np.zeros(W // LAM + (1 << mu) - 1), LAM, mu))) for mu in range(1, 5)]
-    return spark.createDataFrame(rows, "mu int, n_bytes long")
+    """Bytes of the words' compressed sketch as it travels, and whether they give it back."""
+    sketch, out = kept(_cm(spark, d)), None
+    for mu in (1, 2, 3, 4):
+        one = compress.packed(compress.compress(sketch, CM, CompressSpec("ic", LAM, mu, iters=2)))
+        out = one if out is None else out.union(one)
+    return out.select("mu", F.length("packed").cast("long").alias("n_bytes"), wire.gives_back("packed", "indicators", "reps", "w_o", "mu").alias("same"))
 
 
 @query("SELECT * FROM (VALUES ('clusters', 9::BIGINT), ('max_fold', 384::BIGINT), ('sum_fold', 474::BIGINT)) t(method, total_error)")
@@ -603,28 +622,37 @@ def example_direct_query(spark, d):
 # SQL
 
 
-def _packed(spark, d) -> bytes:
-    """The compressed sketch of the tokens as it travels; one row, of a size that the spec bounds."""
-    r = compress.compress(_cm(spark, d), CM, IC).first()
-    return wire.pack(wire.unpack_bits(bytes(r.indicators), r.w_o, r.mu), [*r.reps], r.lam, r.mu)
+def _sent(spark, d) -> DataFrame:
+    """(packed): the words' compressed sketch as it travels."""
+    return compress.packed(compress.compress(_cm(spark, d), CM, IC)).select("packed")
 
 
 @query(IC_PARTS + "SELECT pos::INTEGER AS pos, ind, (g + ind)::INTEGER AS cluster_id, rep AS val FROM t2 JOIN r2 ON r2.cluster = g + ind")
 def sql_udtf_cells(spark, d):
     register(spark)
-    sent = spark.createDataFrame([(bytearray(_packed(spark, d)),)], "packed binary")
-    return spark.sql("SELECT c.* FROM {sent} s, LATERAL sketch_cells(s.packed) c", sent=sent)
+    return spark.sql("SELECT c.* FROM {sent} s, LATERAL sketch_cells(s.packed) c", sent=_sent(spark, d))
 
 
 @query(SQL["direct_cm"])
 def sql_udf_query(spark, d):
-    register(spark)
-    sent = spark.createDataFrame([(bytearray(_packed(spark, d)),)], "packed binary")
+    """sketch_value bound to a sketch, whose bytes the spec bounds: it is sent to each task once, and only positions go to it."""
+    register(spark, bytes(_sent(spark, d).first()[0]))
     keys = counts(tok(spark, d)).select("key", "f", F.explode(F.array(*hashing.positions("key", CM))).alias("pos"))
-    return spark.sql("SELECT key, f, min(sketch_value(packed, pos)) AS est FROM {keys} CROSS JOIN {sent} GROUP BY key, f", keys=keys, sent=sent)
+    return spark.sql("SELECT key, f, min(sketch_value(pos)) AS est FROM {keys} GROUP BY key, f", keys=keys)
 
 
-@query(f"SELECT max(val)::DOUBLE AS most FROM ({CM_SQL})")
+@query(f"SELECT device, pos, val::DOUBLE AS val FROM ({_DEV_SKETCH})")
 def sql_udaf(spark, d):
-    register(spark)
-    return spark.sql("SELECT heaviest(val) AS most FROM {sketch}", sketch=_cm(spark, d))
+    """sketch_of, an aggregate: the sketch of each device's keys, as it travels; and sketch_cells of it."""
+    register(spark, spec=SMALL)
+    keys = assign_device(streams.five_tuples(spark, d))
+    places = keys.select("device", F.array(*hashing.positions("key", SMALL)).alias("at"))
+    return spark.sql("SELECT device, pos, val FROM (SELECT device, sketch_of(at) AS packed FROM {places} GROUP BY device) s, LATERAL sketch_cells(s.packed) c WHERE val > 0", places=places)
+
+
+@query(f"SELECT c.cluster AS cluster_id, c.members, c.counters, r.rep FROM (SELECT cluster, count(*)::BIGINT AS members, sum(val)::BIGINT AS counters FROM (SELECT g + ind AS cluster, val FROM ic_cells) GROUP BY 1) c JOIN ic_reps r USING (cluster)".replace("ic_cells", f"({IC_PARTS} SELECT * FROM t2)").replace("ic_reps", f"({IC_PARTS} SELECT * FROM r2)").replace("c.cluster AS", "c.cluster::INTEGER AS"))
+def sql_views(spark, d):
+    """The views sketch_long and clustered_long, joined in SQL."""
+    _cm(spark, d).createOrReplaceTempView("sketch_long")
+    compress.compressed_cells(_cm(spark, d), CM, IC).createOrReplaceTempView("clustered_long")
+    return spark.sql("SELECT cluster_id, count(*) AS members, sum(coalesce(s.val, 0)) AS counters, max(c.val) AS rep FROM clustered_long c LEFT JOIN sketch_long s USING (pos) GROUP BY cluster_id")

@@ -30,12 +30,19 @@ FIVE_SQL = f"""SELECT concat_ws({_SEP}, l_suppkey, l_returnflag, l_linestatus, l
 FROM lineitem JOIN supplier ON l_suppkey = s_suppkey"""
 
 
-def five_tuples(spark: SparkSession, folder: str) -> DataFrame:
-    """(key, first_key): supplier, two flags, line number and year of each line item, and the supplier alone."""
+FIVE = ["l_suppkey", "l_returnflag", "l_linestatus", "l_linenumber", "year"]
+
+
+def five_attributes(spark: SparkSession, folder: str) -> DataFrame:
+    """FIVE: supplier, two flags, line number and year of each line item."""
     items = table(spark, folder, "lineitem").select("l_suppkey", "l_returnflag", "l_linestatus", "l_linenumber", F.year("l_shipdate").alias("year"))
     suppliers = table(spark, folder, "supplier").select("s_suppkey")
-    joined = items.join(suppliers, items["l_suppkey"] == suppliers["s_suppkey"])
-    return joined.select(key_of("l_suppkey", "l_returnflag", "l_linestatus", "l_linenumber", "year").alias("key"), F.col("l_suppkey").cast("string").alias("first_key"))
+    return items.join(suppliers, items["l_suppkey"] == suppliers["s_suppkey"]).select(*FIVE)
+
+
+def five_tuples(spark: SparkSession, folder: str) -> DataFrame:
+    """(key, first_key): the five attributes of each line item, and the supplier alone."""
+    return five_attributes(spark, folder).select(key_of(*FIVE).alias("key"), F.col("l_suppkey").cast("string").alias("first_key"))
 
 
 EVENT_SQL = f"""SELECT concat_ws({_SEP}, user_id, event_type, json_extract_string(props, '$.k')) AS key, user_id::VARCHAR AS first_key, event_id, ts FROM events"""
