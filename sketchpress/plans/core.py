@@ -137,16 +137,16 @@ def minmax_query(spark, d):
 
 
 _CU_STREAM = f"SELECT key, device, row_number() OVER (PARTITION BY device ORDER BY ts, event_id) AS n FROM (SELECT *, {_DEVICE} AS device FROM ({streams.EVENT_SQL}))"
-#: All devices take a step at once; the row at position -1 counts a device's steps.
+#: All devices take a step at once; each step makes the counters of a device anew.
 CU_SQL = f"""WITH RECURSIVE hashed AS MATERIALIZED (
-  SELECT device, n, list(DISTINCT pos) AS at FROM ({sql.cells(_CU_STREAM, CU.width, CU.d, "device, key, n")}) GROUP BY device, n
-), walk(device, pos, val) USING KEY (device, pos) AS (
-  SELECT device, pos::INTEGER, 0::BIGINT FROM (SELECT DISTINCT device FROM hashed), range(-1, {CU.width}) r(pos)
-  UNION
-  SELECT device, pos, val FROM (
-    SELECT w.device, w.pos, CASE WHEN w.pos < 0 OR w.val = min(CASE WHEN w.pos >= 0 THEN w.val END) OVER (PARTITION BY w.device) THEN w.val + 1 ELSE w.val END AS val
-    FROM walk s JOIN hashed h ON h.device = s.device AND h.n = s.val + 1 AND s.pos = -1 JOIN recurring.walk w ON w.device = h.device AND (w.pos = -1 OR list_contains(h.at, w.pos)))
-) SELECT device, pos, val FROM walk WHERE pos >= 0 AND val > 0"""
+  SELECT device, n, list(pos ORDER BY i) AS at FROM ({sql.cells(_CU_STREAM, CU.width, CU.d, "device, key, n")}) GROUP BY device, n
+), walk AS (
+  SELECT device, 0::BIGINT AS n, list_transform(range({CU.width}), lambda v: 0::BIGINT) AS c FROM (SELECT DISTINCT device FROM hashed)
+  UNION ALL
+  SELECT w.device, h.n, list_transform(w.c, lambda v, k: v + CASE WHEN list_contains(h.at, (k - 1)::INTEGER) AND v = least(w.c[h.at[1] + 1], w.c[h.at[2] + 1], w.c[h.at[3] + 1]) THEN 1 ELSE 0 END)
+  FROM walk w JOIN hashed h ON h.device = w.device AND h.n = w.n + 1
+), last AS (SELECT device, arg_max(c, n) AS c FROM walk GROUP BY device)
+SELECT device, k::INTEGER AS pos, c[k + 1] AS val FROM last, range({CU.width}) r(k) WHERE c[k + 1] > 0"""
 
 
 def _cu_stream(spark, d) -> DataFrame:
@@ -167,7 +167,7 @@ _CU_KEYS = f"SELECT device, key, count(*)::BIGINT AS f FROM ({_CU_STREAM}) GROUP
 _CU_CELLS = sql.cells(_CU_KEYS, CU.width, CU.d, "device, key, f")
 
 
-@query(CU_SQL.replace(") SELECT device, pos, val FROM walk", f"), sketch AS (SELECT device, pos, val FROM walk") + f") SELECT device, key, f, min(coalesce(val, 0)) AS est FROM ({_CU_CELLS}) c LEFT JOIN sketch USING (device, pos) GROUP BY ALL")
+@query(CU_SQL.replace("SELECT device, k::INTEGER", ", sketch AS (SELECT device, k::INTEGER") + f") SELECT device, key, f, min(coalesce(val, 0)) AS est FROM ({_CU_CELLS}) c LEFT JOIN sketch USING (device, pos) GROUP BY ALL")
 def cu_query(spark, d):
     """Every key of all events, with its count and the answer of its device's conservative sketch."""
     keys = sketches.key_counts(_cu_stream(spark, d), ["device"])
