@@ -7,10 +7,11 @@ built wide and compressed, or built small, or the entries are sent as they are.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,7 +19,7 @@ from sketchpress.functions.hashing import word
 from sketchpress.operators import kernels
 from sketchpress.sources.tables import table
 
-FEATURES = 1 << 14
+FEATURES = 1 << 16
 WORKERS = 8
 CODES = 128
 
@@ -103,43 +104,99 @@ def through_codec(features: np.ndarray, g: np.ndarray, codec: Codec) -> np.ndarr
     return out
 
 
-def _step(rows: DataFrame, weights: np.ndarray, codec: Codec, loss: str) -> DataFrame:
-    """(worker, feature, g, n): each worker's decoded gradient, summed over its n instances."""
-    sent = rows.sparkSession.sparkContext.broadcast(weights)
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        w = sent.value
-        doc, _ = pd.factorize(pdf["doc_id"], sort=True)
-        z = np.bincount(doc, weights=pdf["x"] * w[pdf["feature"]]) + w[-1]
-        y = np.zeros(len(z))
-        y[doc] = pdf["y"]
-        residual = (1 / (1 + np.exp(-z)) if loss == "logistic" else z) - y
-        g = np.bincount(pdf["feature"], weights=residual[doc] * pdf["x"], minlength=FEATURES)
-        at = np.flatnonzero(g)
-        decoded = through_codec(at, g[at], codec)
-        return pd.DataFrame({"worker": pdf["worker"].iloc[0], "feature": np.r_[at, FEATURES].astype(np.int32), "g": np.r_[decoded, residual.sum()], "n": len(z)})
-
-    return rows.groupBy("worker").applyInPandas(run, "worker int, feature int, g double, n long")
-
-
-def losses(rows: DataFrame, weights: np.ndarray, loss: str) -> tuple[float, float]:
-    """Mean loss over the instances, and the share of right classes (for squared loss, nothing)."""
-    held = rows.sparkSession.createDataFrame(pd.DataFrame({"feature": np.arange(FEATURES, dtype=np.int32), "w": weights[:-1]}))
-    z = rows.join(F.broadcast(held), "feature").groupBy("doc_id", "y").agg((F.sum(F.col("x") * F.col("w")) + F.lit(float(weights[-1]))).alias("z"))
-    if loss == "squared":
-        return z.agg(F.avg((F.col("z") - F.col("y")) ** 2)).first()[0], float("nan")
-    each = F.log1p(F.exp(-F.abs("z"))) + F.greatest(F.col("z"), F.lit(0.0)) - F.col("y") * F.col("z")
-    return tuple(z.agg(F.avg(each), F.avg(((F.col("z") > 0).cast("double") == F.col("y")).cast("double"))).first())
-
-
-def train(rows: DataFrame, codec: Codec, epochs: int = 30, rate: float = 4.0, loss: str = "logistic") -> list[tuple[int, float, float]]:
-    """(epoch, loss, accuracy) by full-batch descent; one job an epoch, the weights sent along, rows kept in memory."""
-    weights, out = np.zeros(FEATURES + 1), []
-    for epoch in range(epochs):
-        sums = _step(rows, weights, codec, loss).groupBy("feature").agg(F.sum("g").alias("g"), F.sum("n").alias("n")).toPandas()
-        total = sums.loc[sums["feature"] == FEATURES, "n"].iloc[0]
-        g = np.zeros(FEATURES + 1)
-        g[sums["feature"]] = sums["g"] / total
-        weights = weights - rate * g
-        out.append((epoch + 1, *losses(rows, weights, loss)))
+def embedded(spark: SparkSession, folder: str, label: int = 0) -> DataFrame:
+    """instances of the embeddings: a feature per dimension, rows of length 1, y whether the label is this one."""
+    rows = table(spark, folder, "embeddings").select("vec_id", (F.col("label") == label).cast("double").alias("y"), F.transform("embedding", lambda v: v.cast("double")).alias("e"))
+    norm = F.sqrt(F.aggregate("e", F.lit(0.0), lambda total, v: total + v * v))
+    each = rows.select(F.col("vec_id").alias("doc_id"), "y", norm.alias("norm"), F.posexplode("e").alias("feature", "v")).where("norm > 0")
+    return each.select("doc_id", (F.col("doc_id") % WORKERS).cast("int").alias("worker"), "feature", (F.col("v") / F.col("norm")).alias("x"), "y")
+
+
+_BLOCK = "worker int, y array<double>, first array<int>, feature array<int>, x array<double>"
+
+
+def blocks(rows: DataFrame, entries: int = 1 << 18) -> DataFrame:
+    """instances in blocks of about so many entries, whole documents each; a worker's blocks are in one partition."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def made(table: pa.Table) -> Iterator[pa.RecordBatch]:
+            worker, doc = (table[c].to_numpy() for c in ("worker", "doc_id"))
+            first = np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (worker[1:] != worker[:-1])])
+            y, feature, x = (table[c].to_numpy() for c in ("y", "feature", "x"))
+            for w in np.unique(worker):
+                lo, hi = np.searchsorted(worker, [w, w + 1])
+                own = first[(first >= lo) & (first < hi)]
+                lists = [pa.array([v], pa.list_(t)) for v, t in ((y[own], pa.float64()), ((own - lo).astype(np.int32), pa.int32()), (feature[lo:hi], pa.int32()), (x[lo:hi], pa.float64()))]
+                yield pa.RecordBatch.from_arrays([pa.array([w], pa.int32()), *lists], names=["worker", "y", "first", "feature", "x"])
+
+        for batch in batches:
+            if batch.num_rows:
+                held.append(batch)
+            if sum(b.num_rows for b in held) >= entries:
+                table = pa.Table.from_batches(held).combine_chunks()
+                doc = table["doc_id"].to_numpy()
+                cut = int(np.flatnonzero(doc != doc[-1])[-1]) + 1 if (doc != doc[-1]).any() else 0
+                if cut:  # the last document may go on
+                    yield from made(table.slice(0, cut))
+                    held = table.slice(cut).to_batches()
+        if held:
+            yield from made(pa.Table.from_batches(held).combine_chunks())
+
+    ordered = rows.select("worker", "doc_id", "feature", "x", "y").repartition(WORKERS, "worker").sortWithinPartitions("worker", "doc_id")
+    return ordered.mapInArrow(run, _BLOCK)
+
+
+def _step(made: DataFrame, weights: list[np.ndarray], codecs: list[Codec], loss: str) -> pa.Table:
+    """(mode, feature, g, n, loss, right): for each mode, the workers' decoded gradients added up; beside the last feature,
+    the intercept, the number of instances and their loss and right answers at these weights. A task adds up its
+    workers' blocks one at a time."""
+    sent, size = made.sparkSession.sparkContext.broadcast(weights), len(weights[0])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, list] = {}
+        for batch in batches:
+            for row in range(batch.num_rows):
+                y, first, feature, x = (np.asarray(batch.column(c)[row].values) for c in ("y", "first", "feature", "x"))
+                doc = np.repeat(np.arange(len(y)), np.diff(np.r_[first, len(x)]))
+                own = sums.setdefault(batch.column("worker")[row].as_py(), [[np.zeros(size), 0, 0.0, 0] for _ in codecs])
+                for w, total in zip(sent.value, own):
+                    z = np.bincount(doc, weights=x * w[feature], minlength=len(y)) + w[-1]
+                    residual = (1 / (1 + np.exp(-z)) if loss == "logistic" else z) - y
+                    total[0] += np.bincount(feature, weights=residual[doc] * x, minlength=size)
+                    total[0][-1] += residual.sum()
+                    total[1] += len(y)
+                    total[2] += (np.log1p(np.exp(-np.abs(z))) + np.maximum(z, 0) - y * z).sum() if loss == "logistic" else (residual**2).sum()
+                    total[3] += int(((z > 0) == y).sum()) if loss == "logistic" else 0
+        for own in sums.values():
+            for mode, (codec, (g, n, lost, right)) in enumerate(zip(codecs, own)):
+                at = np.flatnonzero(g[:-1])
+                decoded = np.r_[through_codec(at, g[at], codec), g[-1]]
+                last = lambda v, t: pa.array(np.r_[np.zeros(len(at)), v].astype(t))
+                columns = [pa.array(np.full(len(at) + 1, mode, np.int32)), pa.array(np.r_[at, size - 1].astype(np.int32)), pa.array(decoded), last(n, np.int64), last(lost, np.float64), last(right, np.int64)]
+                yield pa.RecordBatch.from_arrays(columns, names=["mode", "feature", "g", "n", "loss", "right"])
+
+    each = made.mapInArrow(run, "mode int, feature int, g double, n long, loss double, right long")
+    return each.groupBy("mode", "feature").agg(*[F.sum(c).alias(c) for c in ("g", "n", "loss", "right")]).toArrow()
+
+
+def train(rows: DataFrame, codecs: list[Codec], epochs: int = 30, rate: float = 4.0, loss: str = "logistic", features: int | None = None) -> list[tuple[str, int, float, float]]:
+    """(mode, epoch, mean loss, share of right answers) after each epoch of full-batch descent, for all codecs side by side:
+    a job an epoch, which takes the weights, of one number a feature, along. For squared loss the share is NaN."""
+    made = blocks(rows).persist()
+    size, out = (features or FEATURES) + 1, []
+    weights = [np.zeros(size) for _ in codecs]
+    for epoch in range(epochs + 1):
+        sums = _step(made, weights, codecs, loss)
+        mode, feature = sums["mode"].to_numpy(), sums["feature"].to_numpy()
+        for k, codec in enumerate(codecs):
+            some = mode == k
+            n, lost, right = (sums[c].to_numpy()[some].sum() for c in ("n", "loss", "right"))
+            if epoch:
+                out.append((codec.mode, epoch, float(lost / n), float(right / n) if loss == "logistic" else float("nan")))
+            g = np.zeros(size)
+            g[feature[some]] = sums["g"].to_numpy()[some] / n
+            weights[k] = weights[k] - rate * g
+    made.unpersist()
     return out

@@ -137,16 +137,7 @@ def minmax_query(spark, d):
 
 
 _CU_STREAM = f"SELECT key, device, row_number() OVER (PARTITION BY device ORDER BY ts, event_id) AS n FROM (SELECT *, {_DEVICE} AS device FROM ({streams.EVENT_SQL}))"
-#: All devices take a step at once; each step makes the counters of a device anew.
-CU_SQL = f"""WITH RECURSIVE hashed AS MATERIALIZED (
-  SELECT device, n, list(pos ORDER BY i) AS at FROM ({sql.cells(_CU_STREAM, CU.width, CU.d, "device, key, n")}) GROUP BY device, n
-), walk AS (
-  SELECT device, 0::BIGINT AS n, list_transform(range({CU.width}), lambda v: 0::BIGINT) AS c FROM (SELECT DISTINCT device FROM hashed)
-  UNION ALL
-  SELECT w.device, h.n, list_transform(w.c, lambda v, k: v + CASE WHEN list_contains(h.at, (k - 1)::INTEGER) AND v = least(w.c[h.at[1] + 1], w.c[h.at[2] + 1], w.c[h.at[3] + 1]) THEN 1 ELSE 0 END)
-  FROM walk w JOIN hashed h ON h.device = w.device AND h.n = w.n + 1
-), last AS (SELECT device, arg_max(c, n) AS c FROM walk GROUP BY device)
-SELECT device, k::INTEGER AS pos, c[k + 1] AS val FROM last, range({CU.width}) r(k) WHERE c[k + 1] > 0"""
+CU_SQL = sql.conservative(_CU_STREAM, CU.width, CU.d)
 
 
 def _cu_stream(spark, d) -> DataFrame:

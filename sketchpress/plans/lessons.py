@@ -35,20 +35,59 @@ def ml_loss(spark, d):
     return z.agg(F.round(F.avg(F.log(1 + F.exp(-F.abs("z"))) + F.greatest(F.col("z"), F.lit(0.0)) - F.col("y") * F.col("z")), 6).alias("loss"))
 
 
-def _curves(spark, d, target: str, loss: str, rate: float, epochs: int):
-    rows = G.instances(spark, d, target).repartition(G.WORKERS, "worker").cache()
-    found = [(mode, *r) for mode in ("exact", "small", "compressed") for r in G.train(rows, G.Codec(mode), epochs, rate, loss)]
-    rows.unpersist()
-    return spark.createDataFrame([(m, e, float(x), None if a != a else float(a)) for m, e, x, a in found], "mode string, epoch int, loss double, accuracy double")
+@query(f"SELECT round(avg((0.01 * s - y) * (0.01 * s - y)), 6) AS loss FROM (SELECT doc_id, y, sum(x * (feature % 7 - 3)) AS s FROM ({rows_sql('length')}) GROUP BY doc_id, y)")
+def squared_loss(spark, d):
+    """Mean squared error of fixed weights."""
+    z = G.instances(spark, d, "length").groupBy("doc_id", "y").agg(F.sum(F.col("x") * (F.col("feature") % 7 - 3)).alias("s"))
+    away = 0.01 * F.col("s") - F.col("y")
+    return z.agg(F.round(F.avg(away * away), 6).alias("loss"))
+
+
+MODES = ["exact", "small", "compressed"]
+_CURVE = "mode string, epoch int, loss double, accuracy double"
+
+
+def _curves(spark, rows, loss: str, rate: float, epochs: int, features: int | None = None, **codec):
+    """Loss and accuracy by epoch of the three ways to send gradients, and how far above the exact run's the loss is."""
+    found = G.train(rows, [G.Codec(mode, **codec) for mode in MODES], epochs, rate, loss, features)
+    curve = spark.createDataFrame([(m, e, x, None if a != a else a) for m, e, x, a in found], _CURVE)
+    exact = curve.where("mode = 'exact'").select("epoch", F.col("loss").alias("exact_loss"))
+    return curve.join(exact, "epoch").select("mode", "epoch", "loss", "accuracy", (F.col("loss") - F.col("exact_loss")).alias("above_exact"))
 
 
 @query()
 def lr_codec_curve(spark, d):
-    """Loss by epoch of the three ways to send gradients; 5 epochs of the published 30, which nothing here runs."""
-    return _curves(spark, d, "quality", "logistic", 4.0, 5)
+    """Quality of labelled documents from their hashed words, 30 epochs."""
+    return _curves(spark, G.instances(spark, d), "logistic", 4.0, 30)
+
+
+@query()
+def lr_codec_curve_toxic(spark, d):
+    return _curves(spark, G.instances(spark, d, "toxic"), "logistic", 4.0, 30)
+
+
+@query()
+def lr_codec_curve_embeddings(spark, d):
+    """One label of the embeddings against the rest: few dense features, so few entries to hide errors among."""
+    return _curves(spark, G.embedded(spark, d), "logistic", 4.0, 30, 64, bytes_share=1 / 3)
+
+
+@query()
+def lr_codec_curve_narrow(spark, d):
+    """The same as lr_codec_curve with counters of 8 bits, at which indicators cost the most."""
+    return _curves(spark, G.instances(spark, d), "logistic", 4.0, 30, counter_bits=8)
 
 
 @query()
 def linreg_codec_curve(spark, d):
-    """The same of least squares; 5 epochs, which don't show how many it takes to reach a loss."""
-    return _curves(spark, d, "length", "squared", 0.5, 5)
+    """The logarithm of a document's length from its hashed words, by least squares, 60 epochs."""
+    return _curves(spark, G.instances(spark, d, "length"), "squared", 0.5, 60)
+
+
+@query()
+def linreg_epochs_to_loss(spark, d):
+    """Epochs that each way takes to the loss that small sketches have after 20, 40 and 60 epochs; null: more than 60."""
+    curve = linreg_codec_curve(spark, d)
+    targets = curve.where("mode = 'small' and epoch in (20, 40, 60)").select(F.col("epoch").alias("small_epochs"), F.col("loss").alias("target"))
+    first = F.min(F.when(F.col("loss") <= F.col("target"), F.col("epoch")))
+    return curve.crossJoin(F.broadcast(targets)).groupBy("mode", "small_epochs", "target").agg(first.alias("epochs"))

@@ -150,3 +150,18 @@ def evaluated(keys: str, tries: list, kind: str = "cm", d: int = 3, by: str = ""
   round(any_value(e), 6) AS comp_error, round(any_value(e) / any_value(w), 6) AS mean_comp_error, count(*) FILTER (est < f) AS under, count(*) FILTER (est > f) AS over
   FROM ({each}) a JOIN ({error}) e ON e.grp = a.grp GROUP BY a.grp""")
     return "WITH RECURSIVE " + ",\n".join(parts) + "\n" + "\nUNION ALL ".join(rows)
+
+
+def conservative(stream: str, width: int, d: int) -> str:
+    """(device, pos, val) of conservative sketches of rows (device, n, key), n counting each device's rows from 1. All
+    devices take a step at once; each step makes the counters of a device anew."""
+    low = ", ".join(f"w.c[h.at[{i + 1}] + 1]" for i in range(d))
+    return f"""WITH RECURSIVE hashed AS MATERIALIZED (
+  SELECT device, n, list(pos ORDER BY i) AS at FROM ({cells(stream, width, d, "device, key, n")}) GROUP BY device, n
+), walk AS (
+  SELECT device, 0::BIGINT AS n, list_transform(range({width}), lambda v: 0::BIGINT) AS c FROM (SELECT DISTINCT device FROM hashed)
+  UNION ALL
+  SELECT w.device, h.n, list_transform(w.c, lambda v, k: v + CASE WHEN list_contains(h.at, (k - 1)::INTEGER) AND v = least({low}) THEN 1 ELSE 0 END)
+  FROM walk w JOIN hashed h ON h.device = w.device AND h.n = w.n + 1
+), last AS (SELECT device, arg_max(c, n) AS c FROM walk GROUP BY device)
+SELECT device, k::INTEGER AS pos, c[k + 1] AS val FROM last, range({width}) r(k) WHERE c[k + 1] > 0"""

@@ -5,8 +5,18 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from sketchpress.functions.keys import assign_device
+from sketchpress.operators import compress, sketches
+from sketchpress.operators.evaluate import Try
+from sketchpress.plans import sql
 from sketchpress.plans.core import query
-from sketchpress.sources.tables import table
+from sketchpress.sources import streams
+from sketchpress.sources.shared import shared_path
+from sketchpress.sources.tables import read_clustered, read_text_table, table, write_clustered
+from sketchpress.spec import CompressSpec, SketchSpec
+
+_SENT_KEYS = f"SELECT grp, key, count(*)::BIGINT AS f FROM (SELECT key, (('0x' || substr(md5('d' || chr(31) || key), 1, 8))::BIGINT % 8)::INTEGER AS grp FROM ({streams.FIVE_SQL})) GROUP BY ALL"
+_SENT_SQL = f"SELECT width AS counters, (comp_error + (SELECT 3 * sum(f) FROM ({_SENT_KEYS}) WHERE grp = 3))::DOUBLE AS total FROM ({sql.evaluated(_SENT_KEYS, [Try('ic', 1 << 11, 8, 2, iters=2)], by='device')}) WHERE device = 3"
 
 
 @query("SELECT l_orderkey, l_partkey, l_quantity FROM lineitem WHERE l_shipdate >= TIMESTAMP '1995-01-01' AND l_quantity BETWEEN 10 AND 20 AND l_returnflag IN ('A', 'R')")
@@ -193,3 +203,27 @@ def quantile_codes(spark, d):
     e = table(spark, d, "events")
     cuts = e.agg(F.percentile("value", F.array(*[F.lit(i / 8) for i in range(1, 8)])).alias("cuts"))
     return e.crossJoin(F.broadcast(cuts)).select("event_id", F.size(F.filter("cuts", lambda c: c < F.col("value"))).alias("code"))
+
+
+@query("SELECT s_suppkey, s_name, s_nationkey, s_acctbal FROM supplier")
+def scan_csv(spark, d):
+    """Suppliers written as CSV and read back with their schema."""
+    rows, path = table(spark, d, "supplier"), shared_path(spark, "csv")
+    rows.write.option("header", "true").option("escape", '"').csv(path)
+    return read_text_table(spark, path, rows.schema.simpleString()[7:-1].replace(":", " "))
+
+
+@query("SELECT n_nationkey, n_name, n_regionkey FROM nation")
+def scan_json(spark, d):
+    rows, path = table(spark, d, "nation"), shared_path(spark, "json")
+    rows.write.json(path)
+    return read_text_table(spark, path, rows.schema.simpleString()[7:-1].replace(":", " "), "json")
+
+
+@query(_SENT_SQL)
+def scan_packed(spark, d):
+    """Compressed sketches of each device, written as they travel, and one device's read back as counters."""
+    spec, path = SketchSpec("cm", 1 << 11), shared_path(spark, "packed")
+    sketch = sketches.build(assign_device(streams.five_tuples(spark, d)), spec, ["device"])
+    write_clustered(compress.packed(compress.compress(sketch, spec, CompressSpec("ic", 8, 2, iters=2), ["device"])).select("device", "packed"), path, ["device"])
+    return read_clustered(spark, path).where("device = 3").agg(F.count("*").alias("counters"), F.sum("val").alias("total"))

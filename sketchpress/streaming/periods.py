@@ -12,9 +12,10 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from sketchpress.functions.hashing import positions
 from sketchpress.functions.keys import device_of, key_of
-from sketchpress.operators.compress import compress
+from sketchpress.operators.compress import compress, packed
 from sketchpress.operators.sketches import conservative_update
 from sketchpress.sources.shared import shared_path
+from sketchpress.sources.tables import write_clustered
 from sketchpress.spec import CompressSpec, SketchSpec
 
 LATE = "1 hour"
@@ -42,11 +43,12 @@ def finished(stream: DataFrame, mode: str = "append") -> DataFrame:
 
 
 def compressed_days(events: DataFrame, spec: SketchSpec, how: CompressSpec, out: str) -> None:
-    """Run the stream; each batch's closed days are compressed and written under out, by day and device. A batch that
-    runs again writes the same folder again."""
+    """Run the stream; each batch's closed days are compressed and written under out, in a folder for each batch, day and
+    device, so that a question reads what it asks alone. A batch that runs again writes the same folders again."""
 
     def send(closed: DataFrame, batch: int) -> None:
-        compress(closed, spec, how, ["day", "device"]).write.mode("overwrite").parquet(f"{out}/batch={batch}")
+        made = packed(compress(closed, spec, how, ["day", "device"]).withColumn("day", F.to_date("day")))
+        write_clustered(made.select("day", "device", "packed", "iterations", "comp_error"), f"{out}/batch={batch}", ["day", "device"])
 
     log = shared_path(events.sparkSession, "stream-log")
     daily_counters(events, spec).writeStream.outputMode("append").foreachBatch(send).option("checkpointLocation", log).trigger(availableNow=True).start().awaitTermination()
@@ -78,3 +80,22 @@ def daily_conservative(events: DataFrame, spec: SketchSpec) -> DataFrame:
         state.setTimeoutTimestamp(end)
 
     return rows.groupBy("date", "device").applyInPandasWithState(update, "day timestamp, device int, pos int, val long", "counters array<long>", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def late_rows(batches: list[DataFrame]) -> DataFrame:
+    """(day, device, sent, counted, late): rows of batches of events that arrive one after another, those that count in
+    their day's sketch, and those that came when the day was closed, for days that all batches close. Rows are late by the
+    watermark of the batches before the last one but themselves: the engine closes days a batch after it has seen the
+    rows that do so."""
+    spark = batches[0].sparkSession
+    folder, columns = shared_path(spark, "batches"), ["event_id", "ts", "user_id", "event_type", "props"]
+    for n, batch in enumerate(batches):
+        batch.select(*columns).coalesce(1).write.parquet(f"{folder}/batch={n}")
+    both = spark.read.parquet(folder)
+    stream = spark.readStream.schema(batches[0].select(*columns).schema).option("maxFilesPerTrigger", 1).option("pathGlobFilter", "*.parquet").option("recursiveFileLookup", "true").parquet(folder)
+    per_day = keyed(stream).groupBy(F.window("ts", "1 day").alias("w"), "device").agg(F.count("*").alias("counted"))
+    counted = finished(per_day.select(F.col("w.start").alias("day"), "device", "counted"))
+    end = both.agg(F.max("ts")).first()[0]
+    sent = keyed(both).groupBy(F.date_trunc("day", "ts").alias("day"), "device").agg(F.count("*").alias("sent"))
+    closed = sent.where(F.col("day") + F.expr("interval 1 day") <= F.lit(end) - F.expr(f"interval {LATE}"))
+    return closed.join(counted, ["day", "device"], "left").select("day", "device", "sent", F.coalesce("counted", F.lit(0)).alias("counted"), (F.col("sent") - F.coalesce("counted", F.lit(0))).alias("late"))
