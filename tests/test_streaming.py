@@ -43,4 +43,4 @@ def test_late_rows_are_dropped_and_days_compressed(spark, tmp_path):
     out = shared.shared_path(spark, "sent")
     periods.compressed_days(events, spec, CompressSpec("ic", 8, 2), out)
     sent = spark.read.parquet(out)
-    assert {str(r.day)[:10] for r in sent.collect()} == set(total) and sent.where("size(reps) = 11").count() == sent.count()
+    assert {str(r.day)[:10] for r in sent.collect()} == set(total) and sent.where("length(packed) = 14 + 4 * 11 + 16").count() == sent.count()
