@@ -10,10 +10,15 @@ the budget ends in, and only the documents of that digit go on to the next. The
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from sketchpress.llm.store import dropped, fresh, kept, without
+from sketchpress.llm.slots import in_slots, read_slots, write_slots
+from sketchpress.llm.store import ROWS, dropped, fresh, kept, without
 
 #: Keys are in units of 2 ** -KEY_BITS; the documents of a boundary are told apart by SHIFTS of them.
 KEY_BITS = 40
@@ -118,18 +123,74 @@ def copies(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int]
     dropped(narrow)
     bound = plan.select(F.col("source").alias(of), F.struct("epochs", "digit", "last").alias(planned))
     joined = rows.join(bound, rows["source"].eqNullSafe(bound[of]))
-    digit, at = F.shiftright(key, SHIFTS[-1]), F.struct(F.col(key).alias("key"), F.col(id_).alias("id"))
-    ends, last = F.col(f"{planned}.digit"), F.col(f"{planned}.last")
-    extra = (digit < ends) | ((digit == ends) & F.coalesce(at <= last, F.lit(False)))
-    found = F.col(f"{planned}.epochs") + F.coalesce(extra, F.lit(False)).cast("long")
+    found = F.col(f"{planned}.epochs") + _once_more(F.col(key), F.col(id_), F.col(planned)).cast("long")
     others = without(docs, ["_tokens", "_copies"]).columns
     return joined.select(*[rows[f"`{c}`"] for c in others], F.col(n).alias("_tokens"), found.alias("_copies")).where("_copies > 0")
 
 
-def mix(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0, tokens: Column | None = None) -> DataFrame:
-    """docs with every taken document as many times as copies() says, in the columns of docs."""
-    (whole,) = fresh(docs, "row")
-    lasting = docs.withColumn(whole, F.struct(*[F.col(f"`{c}`") for c in docs.columns]))
-    taken = copies(lasting, budget, weight_of, weight, seed, tokens)
-    repeated = taken.select(whole, F.explode(F.sequence(F.lit(1).cast("long"), F.col("_copies"))))
-    return repeated.select(*[F.col(f"{whole}.`{c}`") for c in docs.columns])
+def _once_more(key: Column, id_: Column, plan: Column) -> Column:
+    """Whether the rest of its source's budget pays for a row."""
+    digit, at = F.shiftright(key, SHIFTS[-1]), F.struct(key.alias("key"), id_.alias("id"))
+    return F.coalesce((digit < plan["digit"]) | ((digit == plan["digit"]) & F.coalesce(at <= plan["last"], F.lit(False))), F.lit(False))
+
+
+def _answered(yes: str, no: str, unclear: bool):
+    """Rows whose hash is in one of two sets of slots, with whether that is the first; with unclear, the rows in both."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        first, second = read_slots(yes), read_slots(no)
+        for whole in batches:
+            hashes = whole.column("hashed").to_numpy()
+            a, b = in_slots(first, hashes), in_slots(second, hashes)
+            some = a & b if unclear else a ^ b
+            for at in range(0, len(some), ROWS):
+                part = slice(at, at + ROWS)
+                if some[part].any():
+                    found = whole.slice(at, ROWS).filter(pa.array(some[part]))
+                    yield pa.RecordBatch.from_arrays([*found.columns, pa.array(a[part][some[part]])], names=[*found.schema.names, "more"])
+
+    return run
+
+
+def _with_answers(rows: DataFrame, yes: str, no: str, unclear: bool) -> DataFrame:
+    return rows.mapInArrow(_answered(yes, no, unclear), T.StructType([*rows.schema.fields, T.StructField("more", T.BooleanType())]))
+
+
+def mix(docs: DataFrame, budget: int | None = None, weight_of: dict[str, int] | None = None, weight: Column | None = None, seed: int = 0, tokens: Column | None = None, weights: DataFrame | None = None) -> DataFrame:
+    """docs with every taken document as many times as copies() says, in the columns of docs.
+
+    weights: (doc_id, weight), a row for each doc_id at most; where it has one, that goes before weight.
+
+    Texts are joined with next to nothing: whether the rest of a budget pays for a document is found without its text
+    and noted in two sets of slots, of those that it pays for and of the others. Only texts whose slot is in both are
+    joined with the answers, one in ten at 15 million documents.
+    """
+    n = F.coalesce((word_count(F.col("text")) if tokens is None else tokens).cast("long"), F.lit(0))
+    own = F.greatest(F.coalesce((n / (n + 50) if weight is None else weight).cast("double"), F.lit(0.0)), F.lit(0.01))
+    counted = docs.select("doc_id", "source", own.alias("own"), n.alias("n")).where("n > 0").withColumn("weight", F.col("own"))
+    if weights is not None:
+        given = weights.select(F.col("doc_id").alias("of"), F.col("weight").alias("given"))
+        counted = counted.join(given, counted["doc_id"] == given["of"], "left").withColumn("weight", F.coalesce("given", "own"))
+    drawn = _drawn(counted, F.col("weight"), F.col("n"), seed, ["tokens", "key", "id"])
+    narrow = kept(drawn.select("source", "doc_id", "own", "id", "key", "tokens"))
+    plan = kept(_with_limits(narrow, kept(source_plan(narrow, budget, weight_of))))
+    bound = _named(plan, F.struct("epochs", "digit", "last").alias("plan"))
+    hashed = F.xxhash64("source", "doc_id", "own").alias("hashed")
+    once_more = _once_more(F.col("key"), F.col("id"), F.col("plan")).alias("once_more")
+    answers = kept(narrow.join(bound, _same_source(narrow, bound)).select("source", "doc_id", "own", hashed, once_more))
+    dropped(narrow)
+    yes, no = (write_slots(answers.where(x), F.col("hashed")) for x in ("once_more", "not once_more"))
+    known = _with_answers(answers, yes, no, True).select("source", "doc_id", "own", "once_more").distinct()
+    known = known.toDF("source_", "doc_id_", "own_", "once_more")
+
+    worded = F.col("text").rlike("[^ \\t\\r\\n]") if tokens is None else n > 0  # the former is n > 0, found sooner
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    rows = docs.where(worded).select(row, "source", "doc_id", own.alias("own")).withColumn("hashed", hashed)
+    epochs = _named(plan, "epochs")
+    rows = rows.join(epochs, _same_source(rows, epochs)).drop("source_")
+    clear, unclear = (_with_answers(rows, yes, no, x) for x in (False, True))
+    same = [unclear[c].eqNullSafe(known[f"{c}_"]) for c in ("source", "doc_id", "own")]
+    taken = clear.select("row", "epochs", "more").union(unclear.join(known, same).select("row", "epochs", "once_more"))
+    times = taken.select("row", (F.col("epochs") + F.col("more").cast("long")).alias("times")).where("times > 0")
+    repeated = times.select("row", F.explode(F.sequence(F.lit(1).cast("long"), F.col("times"))))
+    return repeated.select(*[F.col(f"row.`{c}`") for c in docs.columns])
